@@ -6,7 +6,7 @@ from treegrow import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treegrow.llm import bpe, packing
+from treegrow.llm import anisotropic, bpe, packing, pivots
 from treegrow.llm.common import table
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
@@ -16,6 +16,14 @@ def op2_bin_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op4_anisotropic_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return anisotropic.search(table(spark, sf_dir, "embeddings"), every=50, k=5)
+
+
+def op9_pivot_top_products(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pivots.top_products(table(spark, sf_dir, "embeddings"), every=100, k=10)
+
+
 def op7_speculative_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digest_documents(table(spark, sf_dir, "documents"), TOKENIZER)
 
