@@ -6,12 +6,16 @@ from treegrow import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treegrow.llm import anisotropic, bpe, packing, pivots
-from treegrow.llm.common import table
+from treegrow.llm import anisotropic, bpe, packing, pivots, resampling, token_ledger, toxicity
+from treegrow.llm.common import cut, stage_path, table
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return resampling.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op2_bin_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), TOKENIZER)
 
@@ -24,10 +28,30 @@ def op9_pivot_top_products(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pivots.top_products(table(spark, sf_dir, "embeddings"), every=100, k=10)
 
 
+def op6_token_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three batches over all documents, one of them sent twice: inserts of two tokenizer versions, the
+    removal of documents in no language's favour (label-free rule: every third id), and revised counts of
+    the rest that add each document's end token."""
+    docs = table(spark, sf_dir, "documents")
+    counts = cut(token_ledger.token_counts(docs, {"words-1": None, "word-bpe-49k-1": TOKENIZER}))
+    gone, stays = F.col("doc_id") % 3 == 0, F.col("doc_id") % 3 != 0
+    ledger = token_ledger.Ledger(spark, stage_path(spark, "token-ledger"))
+    ledger.commit("0-insert", token_ledger.inserts(counts))
+    ledger.commit("1-delete", token_ledger.deletes(counts.where(gone)))
+    ledger.commit("0-insert", token_ledger.inserts(counts))
+    ledger.commit("2-revise", token_ledger.revisions(counts.where(stays).withColumn("new", F.col("n_tokens") + 1), "new"))
+    return ledger.totals()
+
+
 def op7_speculative_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digest_documents(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op10_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
 def queries():
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
