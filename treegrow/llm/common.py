@@ -12,7 +12,11 @@ DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """Read one of the given Parquet tables through Spark's own readers, whatever the file system."""
+    """Read one of the given Parquet tables through Spark's own readers, whatever the file system.
+
+    Arrow batches are bounded by bytes too, so that a few very long texts do not make one huge batch.
+    """
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", "16m")
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -6,7 +6,7 @@ from treegrow import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treegrow.llm import anisotropic, bpe, packing, pivots, resampling, token_ledger, toxicity
+from treegrow.llm import anisotropic, bpe, jaccard, packing, pivots, resampling, token_ledger, toxicity
 from treegrow.llm.common import cut, stage_path, table
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
@@ -47,6 +47,10 @@ def op7_speculative_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digest_documents(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op8_jaccard_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op10_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))

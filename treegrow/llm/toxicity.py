@@ -200,7 +200,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Grammar:
 
     counted = sample.where("toxic = 0").select("text").mapInArrow(clean_features, "feature long, signature long").groupBy("feature").agg(F.count_distinct("signature").alias("b"))
     clean = {int(np.int64(r["feature"]).view(np.uint64)): r["b"] for r in counted.collect()}  # STEMS rows at most
-    share = {s: (toxic[s] - 0.25) / (toxic[s] + 2 * clean.get(s, 0)) for s in toxic}
+    share = {s: (toxic[s] - 0.4) / (toxic[s] + 2 * clean.get(s, 0)) for s in toxic}
     chosen = sorted(s for s, p in share.items() if p >= 0.9)
     g = Grammar(np.array(chosen, np.uint64), np.array([min(0.995, share[s]) for s in chosen]))
 
