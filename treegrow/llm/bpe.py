@@ -33,9 +33,9 @@ from treegrow.llm import textkernel as K
 
 END = "</w>"
 _MARK = "\x01"
-_MAX_CHUNKS = 500_000
-_MAX_PRETOKENS = 300_000
-_MAX_PAIRS = 2_000_000
+_MAX_CHUNKS = 300_000
+_MAX_PRETOKENS = 200_000
+_MAX_PAIRS = 1_000_000
 
 
 def byte_alphabet() -> list[str]:
@@ -48,13 +48,14 @@ def byte_alphabet() -> list[str]:
 class BpeCodec:
     """One tokenizer file, with caches that are bounded and local to a worker process."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, texts: bool = True):
         from tokenizers import Tokenizer
         from tokenizers.models import BPE
 
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
+        self.texts = texts
         self.suffix = model["end_of_word_suffix"] or ""
         self.vocab: dict[str, int] = model["vocab"]
         merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
@@ -177,7 +178,7 @@ class BpeCodec:
         found = dict(zip(words, self.encode_pretokens(words)))
         for p in new:
             ids = found[p] if isinstance(p, str) else (p,)
-            known[p] = (array("I", ids).tobytes(), b" ".join([names[i] for i in ids]), len(ids))
+            known[p] = (array("I", ids).tobytes(), b" ".join([names[i] for i in ids]) if self.texts else b"", len(ids))
         n = len(self.ids)
         while len(self.count) < n + len(chunks):
             self.count = np.concatenate([self.count, np.zeros_like(self.count)])
@@ -186,7 +187,7 @@ class BpeCodec:
                 ids, text, count = known[c[0]]
             else:
                 got = [known[p] for p in c]
-                ids, text, count = b"".join([g[0] for g in got]), b" ".join([g[1] for g in got if g[1]]), sum([g[2] for g in got])
+                ids, text, count = b"".join([g[0] for g in got]), b" ".join([g[1] for g in got if g[1]]) if self.texts else b"", sum([g[2] for g in got])
             self._chunks[key] = n
             self.count[n] = count
             n += 1
@@ -208,7 +209,7 @@ class BpeCodec:
             self._learn([keys_l[n] for n in new], [whole[starts[i] : ends[i]].decode("utf-8", "replace") for i in at[new].tolist()])
         return np.fromiter(map(known.__getitem__, keys_l), np.int64, len(keys_l))[back], first
 
-    def encode(self, texts: pa.Array, want_text: bool = True) -> Iterator[tuple[bytes, int, bytes | None]]:
+    def encode(self, texts: pa.Array) -> Iterator[tuple[bytes, int, bytes | None]]:
         """Per text: ids as little-endian unsigned 32-bit integers, their number, and the decoded text in UTF-8.
 
         The file has no decoder, so decoding joins the names of the tokens by a blank.
@@ -219,7 +220,7 @@ class BpeCodec:
             seq, ids, text = word.tolist(), self.ids, self.text
             for n, (lo, hi) in enumerate(zip(first[:-1].tolist(), first[1:].tolist())):
                 own = seq[lo:hi]
-                yield b"".join([ids[w] for w in own]), int(total[n + 1] - total[n]), b" ".join([t for w in own if (t := text[w])]) if want_text else None
+                yield b"".join([ids[w] for w in own]), int(total[n + 1] - total[n]), b" ".join([t for w in own if (t := text[w])]) if self.texts else None
 
     def decode(self, ids: np.ndarray) -> bytes:
         """The names of the tokens, joined by blanks."""
@@ -228,10 +229,10 @@ class BpeCodec:
 
 
 @lru_cache(maxsize=2)
-def codec(path: str) -> BpeCodec:
+def codec(path: str, texts: bool = True) -> BpeCodec:
     """One codec per worker process and file; its caches hold no cycles, so the cycle collector only costs time."""
     gc.disable()
-    return BpeCodec(path)
+    return BpeCodec(path, texts)
 
 
 def encode_documents(docs: DataFrame, path: str) -> DataFrame:

@@ -36,10 +36,10 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> D
     end = SEPARATOR.to_bytes(4, "little")
 
     def run(batches):
-        c = codec(tokenizer)
+        c = codec(tokenizer, texts=False)
         for b in batches:
             rows = []
-            for doc, (ids, n, _) in zip(b.column(0).to_pylist(), c.encode(b.column(1), want_text=False)):
+            for doc, (ids, n, _) in zip(b.column(0).to_pylist(), c.encode(b.column(1))):
                 ids, n = ids + end, n + 1
                 for k, lo in enumerate(range(0, n, capacity)):
                     hi = min(n, lo + capacity)
