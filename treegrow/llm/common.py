@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -33,10 +34,14 @@ def cut(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared folder and forget its lineage.
 
     A lost executor then costs a re-read of its part, not a recomputation.  The files go when the
-    driver drops its last reference (spark.cleaner.referenceTracking.cleanCheckpoints).
+    driver drops its last reference (spark.cleaner.referenceTracking.cleanCheckpoints).  The shuffle files
+    behind the old lineage go as soon as the driver collects its garbage, so it is asked to.
     """
     shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    out = df.checkpoint(eager=True)
+    gc.collect()
+    df.sparkSession._jvm.System.gc()
+    return out
 
 
 def stage_path(spark: SparkSession, name: str) -> str:

@@ -319,7 +319,26 @@ def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
+def _pairs_of(lists: DataFrame, pick: str, bits: DataFrame, seen: DataFrame | None) -> DataFrame:
+    """Each member of a list with the list's member of least ``pick`` in another component; exact bounds apply."""
+    heads = lists.groupBy("token").agg(F.min_by(F.struct("node", "component"), pick).alias("head"), F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y")
+    pairs = lists.join(heads, "token").where("component <> head.component").select(F.col("node").alias("a"), F.col("head.node").alias("b")).distinct()
+    if seen is not None:
+        pairs = pairs.join(seen, ["a", "b"], "left_anti")
+    both = pairs.join(bits.alias("p"), F.col("a") == F.col("p.node")).join(bits.alias("q"), F.col("b") == F.col("q.node"))
+    return both.where(_near("p", "q")).select("a", "b")
+
+
+def _linked(pairs: DataFrame, docs: DataFrame, node: DataFrame) -> DataFrame:
+    """The pairs that reach the threshold; only the documents of these pairs are read into sets."""
+    pairs = cut(pairs)
+    ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
+    wanted = cut(ends.join(node.select("node", "doc_id"), "node"))
+    sets = _sets(docs, wanted.select("doc_id")).join(wanted.select("node"), "node", "left_semi").dropDuplicates(["node"])
+    return cut(_verified(pairs, cut(sets)))
+
+
+def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of ``docs``."""
     r = _log_ranges(width(docs.sparkSession))
     stats = cut(_statistics(docs, r))
@@ -329,24 +348,23 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     boundary = choose_boundary(small, total[0] / max(1, total[1]))
     words = [f"w{k}" for k in range(BITMAP_WORDS)]
     node = own.where("n > 0").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), *(F.first(w).alias(w) for w in words))
-    lists = cut(_postings(docs, _frequent_table(stats), boundary, r).join(node.drop("doc_id"), "node"))
-
-    least = lists.groupBy("token").agg(F.min("node").alias("least"), F.max("node").alias("last")).where("least <> last").select("token", F.col("least").alias("node"))
-    head = least.join(lists, ["token", "node"])
-    stars = lists.alias("a").join(head.alias("b"), (F.col("a.token") == F.col("b.token")) & (F.col("a.node") != F.col("b.node")) & _near("a", "b"))
-    tried = cut(stars.select(F.col("a.node").alias("a"), F.col("b.node").alias("b")).distinct())
-    wanted = lists.select("node").distinct().join(node.select("node", "doc_id"), "node").select("doc_id")
-    sets = cut(_sets(docs, wanted))
-    links = cut(_verified(tried, sets))
-    found = components(links)
-
-    placed = cut(lists.join(found, "node", "left").withColumn("component", F.coalesce("component", "node")))
+    bits = node.drop("doc_id")
+    lists = cut(_postings(docs, _frequent_table(stats), boundary, r))
+
+    placed, links, found, tried = lists.withColumn("component", F.col("node")), None, None, None
+    for k in range(rounds):  # hook members on one head a list, another head each round
+        new = cut(_pairs_of(placed.withColumn("pick", F.xxhash64("node", F.lit(k))), "pick", bits, tried))
+        tried = new if tried is None else tried.unionAll(new)
+        links = _linked(new, docs, node) if links is None else links.unionAll(_linked(new, docs, node))
+        found = components(links)
+        placed = cut(lists.join(found, "node", "left").withColumn("component", F.coalesce("component", "node")))
+
     mixed = placed.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("token")
-    rest = placed.join(mixed, "token", "left_semi")
+    rest = placed.join(mixed, "token", "left_semi").join(bits, "node")
     across = rest.alias("a").join(rest.alias("b"), (F.col("a.token") == F.col("b.token")) & (F.col("a.component") < F.col("b.component")) & _near("a", "b"))
     pairs = across.select(F.col("a.node").alias("a"), F.col("b.node").alias("b")).distinct()
     pairs = pairs.join(tried, ["a", "b"], "left_anti").join(tried.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti")
-    found = components(links.unionAll(_verified(pairs, sets)))
+    found = components(links.unionAll(_linked(pairs, docs, node)))
 
     labelled = cut(own.select("doc_id", "n", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node")))
     first = labelled.where("n > 0").groupBy("component").agg(F.min("doc_id").alias("component_id"))

@@ -6,7 +6,7 @@ from treegrow import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treegrow.llm import anisotropic, bpe, jaccard, packing, pivots, resampling, token_ledger, toxicity
+from treegrow.llm import anisotropic, bpe, jaccard, lines, packing, pivots, resampling, secrets, token_ledger, toxicity
 from treegrow.llm.common import cut, stage_path, table
 
 TOKENIZER = _tokenizer_assets.path("word_bpe_49k.json")
@@ -20,6 +20,10 @@ def op2_bin_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op3_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.line_groups(table(spark, sf_dir, "documents"))
+
+
 def op4_anisotropic_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return anisotropic.search(table(spark, sf_dir, "embeddings"), every=50, k=5)
 
@@ -28,6 +32,10 @@ def op9_pivot_top_products(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pivots.top_products(table(spark, sf_dir, "embeddings"), every=100, k=10)
 
 
+def op5_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(table(spark, sf_dir, "documents"))
+
+
 def op6_token_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Three batches over all documents, one of them sent twice: inserts of two tokenizer versions, the
     removal of documents in no language's favour (label-free rule: every third id), and revised counts of
@@ -61,4 +69,4 @@ def queries():
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_secret_ownership": secrets.oracle()}
