@@ -33,8 +33,8 @@ from treegrow.llm import textkernel as K
 
 END = "</w>"
 _MARK = "\x01"
-_MAX_CHUNKS = 300_000
-_MAX_PRETOKENS = 200_000
+_CHUNKS = 200_000  # entries of one generation of a cache; two are kept
+_PRETOKENS = 150_000
 _MAX_PAIRS = 1_000_000
 
 
@@ -45,6 +45,26 @@ def byte_alphabet() -> list[str]:
     return [chr(b) if b in keep else chr(next(spare)) for b in range(256)]
 
 
+class Generations(dict):
+    """A bounded cache: when it is full it becomes the old generation, from which what is used again returns."""
+
+    def __init__(self, size: int):
+        super().__init__()
+        self.size, self.old = size, {}
+
+    def __missing__(self, key):
+        value = self[key] = self.old[key]
+        return value
+
+    def knows(self, key) -> bool:
+        return key in self or key in self.old
+
+    def turn(self) -> None:
+        if len(self) > self.size:
+            self.old = dict(self)
+            self.clear()
+
+
 class BpeCodec:
     """One tokenizer file, with caches that are bounded and local to a worker process."""
 
@@ -81,18 +101,11 @@ class BpeCodec:
         self._plain = re.compile("[\x21-\x7eÀ-ÿ]+")
         low = "a-zß-öø-ÿ"
         self._cut = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{low}]+|[0-9]|[^\s0-9{low}]+")
-        self._chunks: dict[int, int] = {}
-        self._pretokens: dict[str | int, tuple[bytes, bytes, int]] = {}
+        self._chunks = Generations(_CHUNKS)
+        self._pretokens = Generations(_PRETOKENS)
         self._known = np.zeros(0, np.int64)
         self._valid = np.zeros(0, bool)
         self.exact_merges = self.proposals = 0
-        self._reset()
-
-    def _reset(self) -> None:
-        self._chunks.clear()
-        self.ids: list[bytes] = []
-        self.text: list[bytes] = []
-        self.count = np.zeros(1024, np.int64)
 
     # -- exact merging ---------------------------------------------------------------------------
     def merge(self, word: str) -> tuple[int, ...]:
@@ -169,45 +182,21 @@ class BpeCodec:
         return [p + _MARK for p, _ in self._library.pre_tokenizer.pre_tokenize_str(self._library.normalizer.normalize_str(chunk)) if p]
 
     def _learn(self, keys: list[int], chunks: list[str]) -> None:
-        if len(self._pretokens) > _MAX_PRETOKENS:
-            self._pretokens.clear()
+        self._pretokens.turn()
         cut = [self._pretokenise(c) for c in chunks]
-        known, names = self._pretokens, self.name_bytes
-        new = list(dict.fromkeys(p for c in cut for p in c if p not in known))
+        known, names, chunk = self._pretokens, self.name_bytes, self._chunks
+        new = list(dict.fromkeys(p for c in cut for p in c if not known.knows(p)))
         words = [p for p in new if isinstance(p, str)]
         found = dict(zip(words, self.encode_pretokens(words)))
         for p in new:
             ids = found[p] if isinstance(p, str) else (p,)
             known[p] = (array("I", ids).tobytes(), b" ".join([names[i] for i in ids]) if self.texts else b"", len(ids))
-        n = len(self.ids)
-        while len(self.count) < n + len(chunks):
-            self.count = np.concatenate([self.count, np.zeros_like(self.count)])
         for key, c in zip(keys, cut):
             if len(c) == 1:
-                ids, text, count = known[c[0]]
+                chunk[key] = known[c[0]]
             else:
                 got = [known[p] for p in c]
-                ids, text, count = b"".join([g[0] for g in got]), b" ".join([g[1] for g in got if g[1]]) if self.texts else b"", sum([g[2] for g in got])
-            self._chunks[key] = n
-            self.count[n] = count
-            n += 1
-            self.ids.append(ids)
-            self.text.append(text)
-
-    def _slice(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """Chunk numbers of all words of some texts, and the index of each text's first word."""
-        buf, off = K.raw(texts)
-        starts, ends, first = K.spans(buf, off)
-        keys, at, back = np.unique(K.span_hashes(buf, starts, ends, lower=False), return_index=True, return_inverse=True)
-        if len(self._chunks) + len(keys) > _MAX_CHUNKS:
-            self._reset()
-        known = self._chunks
-        keys_l = keys.tolist()
-        new = [n for n, k in enumerate(keys_l) if k not in known]
-        if new:
-            whole = buf.tobytes()
-            self._learn([keys_l[n] for n in new], [whole[starts[i] : ends[i]].decode("utf-8", "replace") for i in at[new].tolist()])
-        return np.fromiter(map(known.__getitem__, keys_l), np.int64, len(keys_l))[back], first
+                chunk[key] = (b"".join([g[0] for g in got]), b" ".join([g[1] for g in got if g[1]]) if self.texts else b"", sum([g[2] for g in got]))
 
     def encode(self, texts: pa.Array) -> Iterator[tuple[bytes, int, bytes | None]]:
         """Per text: ids as little-endian unsigned 32-bit integers, their number, and the decoded text in UTF-8.
@@ -215,9 +204,22 @@ class BpeCodec:
         The file has no decoder, so decoding joins the names of the tokens by a blank.
         """
         for _, part in K.slices(texts):
-            word, first = self._slice(part)
-            total = np.concatenate([[0], np.cumsum(self.count[word])])[first]
-            seq, ids, text = word.tolist(), self.ids, self.text
+            buf, off = K.raw(part)
+            starts, ends, first = K.spans(buf, off)
+            keys, at, back = np.unique(K.span_hashes(buf, starts, ends, lower=False), return_index=True, return_inverse=True)
+            self._chunks.turn()
+            known = self._chunks
+            keys = keys.tolist()
+            new = [n for n, k in enumerate(keys) if not known.knows(k)]
+            if new:
+                whole = buf.tobytes()
+                spans = zip(starts[at[new]].tolist(), ends[at[new]].tolist())
+                self._learn([keys[n] for n in new], [whole[i:j].decode("utf-8", "replace") for i, j in spans])
+            got = [known[k] for k in keys]
+            ids, text = [g[0] for g in got], [g[1] for g in got]
+            count = np.fromiter((g[2] for g in got), np.int64, len(got))
+            total = np.concatenate([[0], np.cumsum(count[back])])[first]
+            seq = back.tolist()
             for n, (lo, hi) in enumerate(zip(first[:-1].tolist(), first[1:].tolist())):
                 own = seq[lo:hi]
                 yield b"".join([ids[w] for w in own]), int(total[n + 1] - total[n]), b" ".join([t for w in own if (t := text[w])]) if self.texts else None

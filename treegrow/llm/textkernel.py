@@ -22,16 +22,17 @@ _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_POWERS = np.ones(1, np.uint64)
+_BYTE_LOWER = _BYTE[_LOWER]
+_INVERSE = np.uint64(pow(int(_MULT), -1, 1 << 64))
 
 
-def _powers(n: int) -> np.ndarray:
-    global _POWERS
-    if len(_POWERS) < n:
-        p = np.full(max(n, 256), _MULT, np.uint64)
-        p[0] = 1
-        _POWERS = np.multiply.accumulate(p)
-    return _POWERS
+def _powers(base: np.uint64) -> np.ndarray:
+    p = np.full(BLOCK_BYTES + 1, base, np.uint64)
+    p[0] = 1
+    return np.multiply.accumulate(p)
+
+
+_POWERS, _INVERSE_POWERS = _powers(_MULT), _powers(_INVERSE)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -86,23 +87,33 @@ def spans(buf: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
 
 
 def span_hashes(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool = True) -> np.ndarray:
-    """64-bit hash of each byte span; blocks of about BLOCK_BYTES bound the temporaries."""
+    """64-bit hash of each byte span; spans lie in order and do not overlap.
+
+    The hash is a polynomial in the position within the span: one running sum over a block of bytes
+    gives it for all spans of the block, as a difference times an inverse power.
+    """
     out = np.empty(len(starts), np.uint64)
-    size = ends - starts
-    total = np.concatenate([[0], np.cumsum(size)])
+    byte = _BYTE_LOWER if lower else _BYTE
     lo = 0
     while lo < len(starts):
-        hi = min(len(starts), max(lo + 1, int(np.searchsorted(total, total[lo] + BLOCK_BYTES, "right")) - 1))
-        n = size[lo:hi]
-        first = total[lo:hi] - total[lo]
-        pos = np.arange(total[hi] - total[lo]) - np.repeat(first, n)
-        at = buf[np.repeat(starts[lo:hi], n) + pos]
-        if lower:
-            at = _LOWER[at]
-        v = _BYTE[at] * _powers(int(n.max()) + 1)[pos]
-        out[lo:hi] = np.add.reduceat(v, first)
+        hi = int(np.searchsorted(ends, starts[lo] + BLOCK_BYTES, "right"))
+        if hi == lo:  # one span longer than a block
+            whole = np.zeros(1, np.uint64)
+            for at in range(int(starts[lo]), int(ends[lo]), BLOCK_BYTES):
+                v = byte[buf[at : min(at + BLOCK_BYTES, int(ends[lo]))]]
+                whole = mix(whole * _STEP + np.add.reduce(v * _POWERS[: len(v)], keepdims=True))
+            out[lo] = whole[0]
+            lo += 1
+            continue
+        base = starts[lo]
+        v = byte[buf[base : ends[hi - 1]]]
+        v *= _POWERS[: len(v)]
+        total = np.zeros(len(v) + 1, np.uint64)
+        np.cumsum(v, out=total[1:])
+        s = starts[lo:hi] - base
+        out[lo:hi] = (total[ends[lo:hi] - base] - total[s]) * _INVERSE_POWERS[s]
         lo = hi
-    return mix(out ^ (size.astype(np.uint64) * _STEP))
+    return mix(out ^ ((ends - starts).astype(np.uint64) * _STEP))
 
 
 def word_hashes(texts: pa.Array, lower: bool = True):
