@@ -18,7 +18,11 @@ VERDICT = "CASE WHEN value < 100 THEN 'low' WHEN event_type IN ('error', 'click'
 
 
 def source(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    return spark.readStream.schema(EVENTS).option("pathGlobFilter", "*.parquet").option("maxFilesPerTrigger", files_per_trigger).parquet(f"{sf_dir}/events.parquet")
+    """The events table as a stream: its files if it is a folder, else the one file in its folder."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/events.parquet")
+    folder = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(path).isDirectory()
+    reader = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger)
+    return reader.parquet(f"{sf_dir}/events.parquet") if folder else reader.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
 
 
 def run(stream: DataFrame, mode: str = "append") -> DataFrame:
