@@ -68,14 +68,14 @@ class Generations(dict):
 class BpeCodec:
     """One tokenizer file, with caches that are bounded and local to a worker process."""
 
-    def __init__(self, path: str, texts: bool = True):
+    def __init__(self, path: str, texts: bool = True, speculate: bool = True):
         from tokenizers import Tokenizer
         from tokenizers.models import BPE
 
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
-        self.texts = texts
+        self.texts, self.speculate = texts, speculate
         self.suffix = model["end_of_word_suffix"] or ""
         self.vocab: dict[str, int] = model["vocab"]
         merges = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]]
@@ -141,6 +141,8 @@ class BpeCodec:
         """Ids of distinct pretokens, given in the byte alphabet with their end mark."""
         if not words:
             return []
+        if not self.speculate:
+            return [self.merge(w) for w in words]
         size = np.fromiter(map(len, words), np.int64, len(words))
         stop = np.cumsum(size)
         found = list(self._auto.iter_long("".join(words)))
@@ -232,9 +234,12 @@ class BpeCodec:
 
 @lru_cache(maxsize=2)
 def codec(path: str, texts: bool = True) -> BpeCodec:
-    """One codec per worker process and file; its caches hold no cycles, so the cycle collector only costs time."""
+    """One codec per worker process and file; its caches hold no cycles, so the cycle collector only costs time.
+
+    Without texts, for callers that only need ids or counts, every new pretoken is merged exactly.
+    """
     gc.disable()
-    return BpeCodec(path, texts)
+    return BpeCodec(path, texts, speculate=texts)
 
 
 def encode_documents(docs: DataFrame, path: str) -> DataFrame:
