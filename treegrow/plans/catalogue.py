@@ -240,7 +240,7 @@ for _p in (*_PROBES, "allgather", "route"):
     _probe(_p)
 
 
-@query("probe_size_root", f"SELECT count(*) AS n, count(*) FILTER (salary < 100000) AS l, least(count(*) FILTER (salary < 100000), count(*) FILTER (salary >= 100000)) AS smaller, count(DISTINCT tid // 32768) FILTER (salary < 100000) AS bitmap_rows FROM ({_F2T})")
+@query("probe_size_root", f"SELECT count(*) AS n, count(*) FILTER (salary < 100000) AS l, least(count(*) FILTER (salary < 100000), count(*) FILTER (salary >= 100000)) AS smaller, count(DISTINCT CASE WHEN tid > 0 THEN 1 + (tid - 1) // 32768 ELSE 0 END) FILTER (salary < 100000) AS bitmap_rows FROM ({_F2T})")
 def _probe_size(spark, sf):
     df, _ = _tid_frame(spark, sf)
     sides = probes.winner_sides(df.withColumn("node_id", F.lit(0).cast("long")), F.col("salary") < 100000)
@@ -269,12 +269,12 @@ def _files(spark, sf):
     return spark.createDataFrame(rows, "d int, p int, k int, four_file int, four_file_combined int, window_files int, window_combined int, subtree int, subtree_combined int")
 
 
-@query("slot_labels", "SELECT * FROM (VALUES ('simple', 1), ('relabel', 4)) t(how, overlaps)")
+@query("slot_labels", "SELECT * FROM (VALUES ('simple', 1), ('relabel', 4)) t(how, n)")
 def _slots(spark, sf):
     """Five valid children of ten: as left, left, right, right, right of pairs, or labelled in turn."""
     valid = [True, False, False, False, True, True, False, True, False, True]
     simple = ["L0", "L0", "R0", "R0", "R0"]
-    return spark.createDataFrame([("simple", lists.overlap_instances(simple)), ("relabel", lists.overlap_instances(lists.label_slots(valid, 2)))], "how string, overlaps int")
+    return spark.createDataFrame([("simple", lists.overlap_instances(simple)), ("relabel", lists.overlap_instances(lists.label_slots(valid, 2)))], "how string, n int")
 
 
 # -- the tree in use --------------------------------------------------------------------------------
