@@ -56,9 +56,6 @@ class Generations(dict):
         value = self[key] = self.old[key]
         return value
 
-    def knows(self, key) -> bool:
-        return key in self or key in self.old
-
     def turn(self) -> None:
         if len(self) > self.size:
             self.old = dict(self)
@@ -110,7 +107,7 @@ class BpeCodec:
     # -- exact merging ---------------------------------------------------------------------------
     def merge(self, word: str) -> tuple[int, ...]:
         """The merge procedure itself (lowest rank first, leftmost on ties), by the library's two bare models."""
-        found = self._ending.tokenize(word[:-1]) if word.endswith(_MARK) else self._inner.tokenize(word)
+        found = self._ending.tokenize(word[:-1]) if word[-1] == _MARK else self._inner.tokenize(word)
         return tuple([t.id for t in found])
 
     # -- proposal and verification ---------------------------------------------------------------
@@ -185,12 +182,19 @@ class BpeCodec:
 
     def _learn(self, keys: list[int], chunks: list[str]) -> None:
         self._pretokens.turn()
+        known, old, names, chunk = self._pretokens, self._pretokens.old, self.name_bytes, self._chunks
+        pending: dict[str | int, None] = {}
         cut = [self._pretokenise(c) for c in chunks]
-        known, names, chunk = self._pretokens, self.name_bytes, self._chunks
-        new = list(dict.fromkeys(p for c in cut for p in c if not known.knows(p)))
-        words = [p for p in new if isinstance(p, str)]
+        for c in cut:
+            for p in c:
+                if p not in known:
+                    if p in old:
+                        known[p] = old[p]
+                    else:
+                        pending[p] = None
+        words = [p for p in pending if isinstance(p, str)]
         found = dict(zip(words, self.encode_pretokens(words)))
-        for p in new:
+        for p in pending:
             ids = found[p] if isinstance(p, str) else (p,)
             known[p] = (array("I", ids).tobytes(), b" ".join([names[i] for i in ids]) if self.texts else b"", len(ids))
         for key, c in zip(keys, cut):
@@ -210,9 +214,9 @@ class BpeCodec:
             starts, ends, first = K.spans(buf, off)
             keys, at, back = np.unique(K.span_hashes(buf, starts, ends, lower=False), return_index=True, return_inverse=True)
             self._chunks.turn()
-            known = self._chunks
+            known, old = self._chunks, self._chunks.old
             keys = keys.tolist()
-            new = [n for n, k in enumerate(keys) if not known.knows(k)]
+            new = [n for n, k in enumerate(keys) if k not in known and k not in old]
             if new:
                 whole = buf.tobytes()
                 spans = zip(starts[at[new]].tolist(), ends[at[new]].tolist())
