@@ -140,13 +140,10 @@ def test_prediction_forms_agree(spark, sf, tmp_path):
     m = growth.grow(df, s)
     assert len(m.rows) > 256 or len(m.rows) > 200
     small = growth.grow(df, s, Params(max_depth=4))
+    odd = df.unionByName(df.limit(5).withColumn("salary", F.lit(None).cast("double")).withColumn("loan", F.lit(None).cast("double")).withColumn("car", F.lit(19)))
+    one, two, three = (sorted(map(tuple, predict.predict(odd, small, how=h).groupBy("pred").count().collect())) for h in ("case", "batch", "join"))
+    assert one == two == three
     one = predict.predict(df, small).groupBy("pred").count().collect()
-    predict.INLINE_NODES, old = 0, predict.INLINE_NODES
-    try:
-        two = predict.predict(df, small).groupBy("pred").count().collect()
-    finally:
-        predict.INLINE_NODES = old
-    assert sorted(map(tuple, one)) == sorted(map(tuple, two))
     n0 = df.where(predict.where_for_class(small, 0)).count()
     assert n0 == dict(map(tuple, one)).get(0, 0)
     small.save(spark, str(tmp_path / "tree"))

@@ -4,13 +4,15 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treegrow.operators import kernels
 from treegrow.plans.growth import TreeModel
 
-INLINE_NODES = 256  # larger trees are routed level by level: one expression would pass the JVM's method limit
+INLINE_NODES = 256  # one expression of a larger tree would pass the JVM's method limit
 
 
 def condition(model: TreeModel, path: str) -> str:
@@ -49,10 +51,63 @@ def node_path(model: TreeModel, depth: int | None = None) -> Column:
     return F.expr(to_sql(cut, value=lambda p: f"'{p}'"))
 
 
-def predict(df: DataFrame, model: TreeModel, out: str = "pred") -> DataFrame:
-    """Add the predicted class code: one CASE for small trees, else a broadcast join for each level."""
-    if len(model.rows) <= INLINE_NODES:
+class Router:
+    """A tree as arrays: whole batches walk it one level at a time."""
+
+    def __init__(self, model: TreeModel):
+        ids = {p: n for n, p in enumerate(model.ordered())}
+        n = len(ids)
+        self.attr, self.left, self.right = np.full(n, -1), np.zeros(n, np.int64), np.zeros(n, np.int64)
+        self.threshold, self.label = np.full(n, np.nan), np.zeros(n, np.int32)
+        cards = max([model.schema.cards.get(f, 1) for f in model.schema.features] + [1])
+        self.member = np.zeros((n, cards + 1), bool)
+        for p, i in ids.items():
+            r = model.rows[p]
+            self.label[i] = model.label(p)
+            if r["attr"] is None:
+                continue
+            self.attr[i], self.left[i], self.right[i] = r["attr"], ids[p + "L"], ids[p + "R"]
+            if r["kind"] == 0:
+                self.threshold[i] = r["threshold"]
+            else:
+                self.member[i, [c for c in r["subset"] if c < cards]] = True  # -1, a missing value, is the last column
+
+    def __call__(self, values: np.ndarray) -> np.ndarray:
+        """Labels of rows of a float matrix; a null goes right, or with its own code."""
+        node = np.zeros(len(values), np.int64)
+        open_ = np.flatnonzero(self.attr[node] >= 0)
+        while len(open_):
+            at = node[open_]
+            v = values[open_, self.attr[at]]
+            with np.errstate(invalid="ignore"):
+                small = v < self.threshold[at]
+            code = np.where(np.isnan(v), -1, np.clip(v, -1, self.member.shape[1] - 1)).astype(np.int64)
+            goes = np.where(np.isnan(self.threshold[at]), self.member[at, code], small)
+            node[open_] = np.where(goes, self.left[at], self.right[at])
+            open_ = open_[self.attr[node[open_]] >= 0]
+        return self.label[node]
+
+
+def predict(df: DataFrame, model: TreeModel, out: str = "pred", how: str = "auto") -> DataFrame:
+    """Add the predicted class code.
+
+    case: one CASE expression, inside the generated code; batch: whole Arrow batches walk the tree as
+    arrays; join: a broadcast join for each level.  auto takes case up to INLINE_NODES nodes, then batch.
+    """
+    if how == "case" or (how == "auto" and len(model.rows) <= INLINE_NODES):
         return df.withColumn(out, F.expr(to_sql(model)).cast("int"))
+    if how == "join":
+        return _predict_by_joins(df, model, out)
+    router, features = Router(model), list(model.schema.features)
+
+    @F.pandas_udf("int")
+    def walk(rows: pd.DataFrame) -> pd.Series:
+        return pd.Series(router(rows.to_numpy(np.float64, na_value=np.nan)))
+
+    return df.withColumn(out, walk(F.struct(*(F.col(f).cast("double").alias(f) for f in features))))
+
+
+def _predict_by_joins(df: DataFrame, model: TreeModel, out: str) -> DataFrame:
     spark = df.sparkSession
     ids = {p: n for n, p in enumerate(model.ordered())}
     rows = [(ids[p], r["attr"], r["kind"], r["threshold"], r["subset"], ids[p + "L"], ids[p + "R"]) for p, r in model.rows.items() if r["attr"] is not None]
