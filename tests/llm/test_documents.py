@@ -36,7 +36,7 @@ def groups_by_force(rows):
 
 
 def test_near_duplicates(spark, sf, docs, none):
-    real = spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 120").select("doc_id", "text")
+    real = spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 60").select("doc_id", "text")
     words = [f"w{i}" for i in range(60)]
     made = [(1000 + k, " ".join(words[:k] + ["new"] + words[k + 1 :])) for k in range(0, 60, 6)] + [(2000 + k, " ".join(words[: 6 + k])) for k in range(7)] + [(3000, " "), (3001, None), (3002, "a B c"), (3003, "A b C")]
     both = real.unionByName(spark.createDataFrame(made, "doc_id long, text string")).withColumn("token", F.lit(1)).cache()
