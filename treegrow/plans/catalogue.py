@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from treegrow.functions import impurity
 from treegrow.operators import kernels, lists, predict, probes
 from treegrow.operators.kernels import Params
-from treegrow.plans import growth, oracle, schemes, simulate
+from treegrow.plans import growth, measures, oracle, schemes, simulate
 from treegrow.sources import workloads
 from treegrow.sources.tables import views
 from treegrow.sources.workloads import TreeSchema
@@ -456,3 +456,26 @@ def _phases(spark, sf):
         t3 = time.perf_counter()
         rows.append((n, t1 - t0, t2 - t1, t3 - t2, (t1 - t0) / (t3 - t0), (t2 - t1) / (t3 - t0)))
     return spark.createDataFrame(rows, "workload string, setup_s double, sort_s double, build_s double, setup_share double, sort_share double")
+
+
+@query("measures_summary")
+def _measures(spark, sf):
+    rows = []
+    for n in ("f2", "f7"):
+        m = model(spark, sf, n)
+        levels = simulate.levels_of(m)
+        n_rows, d = sum(m.rows["T"]["counts"]), len(m.schema.features)
+        own = measures.tree_size(m) + measures.probe_size(m) + measures.list_passes(levels) + measures.list_passes(levels, True) + measures.file_counts(d, 4, 4)
+        for p in (2, 4, 8):
+            k = simulate.window_size(d, p)
+            own += measures.relative_gain(levels, p, k, WITH_SYNC)
+            for scheme in ("level_barrier", "block_window", "sliding_window", "subtree_groups"):
+                own += measures.build_speedup(levels, scheme, p, k, WITH_SYNC) + measures.sync_counts(levels, scheme, p, k, WITH_SYNC)
+                own += measures.total_speedup(levels, scheme, p, 2.0 * n_rows * d, 1.5 * n_rows * d, k, WITH_SYNC)
+        rows += [(f"{n}_{r[0]}", *r[1:]) for r in own]
+    return measures.table(spark, rows)
+
+
+@query("attribute_schedule_rule", "SELECT d, CASE WHEN d > 300 THEN 'guided' ELSE 'self' END AS how FROM (SELECT unnest([8, 64, 300, 301, 5000]) AS d)")
+def _schedule_rule(spark, sf):
+    return spark.createDataFrame([(d, simulate.attribute_schedule(d)) for d in (8, 64, 300, 301, 5000)], "d int, how string")
