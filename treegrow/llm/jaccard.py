@@ -332,6 +332,8 @@ def _pairs_of(lists: DataFrame, pick: str, bits: DataFrame, seen: DataFrame | No
 def _linked(pairs: DataFrame, docs: DataFrame, node: DataFrame) -> DataFrame:
     """The pairs that reach the threshold; only the documents of these pairs are read into sets."""
     pairs = cut(pairs)
+    if pairs.isEmpty():
+        return pairs
     ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
     wanted = cut(ends.join(node.select("node", "doc_id"), "node"))
     sets = _sets(docs, wanted.select("doc_id")).join(wanted.select("node"), "node", "left_semi").dropDuplicates(["node"])
@@ -355,7 +357,10 @@ def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
     for k in range(rounds):  # hook members on one head a list, another head each round
         new = cut(_pairs_of(placed.withColumn("pick", F.xxhash64("node", F.lit(k))), "pick", bits, tried))
         tried = new if tried is None else tried.unionAll(new)
-        links = _linked(new, docs, node) if links is None else links.unionAll(_linked(new, docs, node))
+        more = _linked(new, docs, node)
+        if links is not None and more.isEmpty():
+            break
+        links = more if links is None else links.unionAll(more)
         found = components(links)
         placed = cut(lists.join(found, "node", "left").withColumn("component", F.coalesce("component", "node")))
 
@@ -364,7 +369,9 @@ def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
     across = rest.alias("a").join(rest.alias("b"), (F.col("a.token") == F.col("b.token")) & (F.col("a.component") < F.col("b.component")) & _near("a", "b"))
     pairs = across.select(F.col("a.node").alias("a"), F.col("b.node").alias("b")).distinct()
     pairs = pairs.join(tried, ["a", "b"], "left_anti").join(tried.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti")
-    found = components(links.unionAll(_linked(pairs, docs, node)))
+    more = _linked(pairs, docs, node)
+    if not more.isEmpty():
+        found = components(links.unionAll(more))
 
     labelled = cut(own.select("doc_id", "n", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node")))
     first = labelled.where("n > 0").groupBy("component").agg(F.min("doc_id").alias("component_id"))
