@@ -283,8 +283,8 @@ def _near(a: str, b: str):
     return size & (apart * (NUM + DEN) <= (F.col(f"{a}.n") + F.col(f"{b}.n")) * (DEN - NUM))
 
 
-def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """node, own: the sorted shingle hashes of the wanted documents (and few others that share a slot)."""
+def _digests(docs: DataFrame, wanted: DataFrame, digest) -> DataFrame:
+    """node, own: ``digest`` of the shingle sets of the wanted documents (and of few others that share a slot)."""
     slot = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << SLOT_BITS)).cast("int")
     hits = np.zeros(1 << SLOT_BITS, bool)
     hits[wanted.select(slot.alias("s")).distinct().toArrow()["s"].to_numpy()] = True  # 2^SLOT_BITS rows at most
@@ -296,48 +296,74 @@ def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             own = b.filter(pa.array(bits[b.column(0).to_numpy()]))
             for _, part in K.slices(own.column(1), 1 << 20):
                 sets = list(K.shingle_sets(part))
-                yield pa.RecordBatch.from_arrays([pa.array([_node(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["node", "own"])
+                yield pa.RecordBatch.from_arrays([pa.array([_node(s) for s in sets], pa.int64()), pa.array([digest(s) for s in sets], pa.binary())], ["node", "own"])
 
     return docs.where(F.col("doc_id").isNotNull()).select(slot.alias("s"), "text").mapInArrow(scan, "node long, own binary")
 
 
-def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Those of (a, b) whose sets reach the threshold."""
+def _packed(own: np.ndarray) -> bytes:
+    """The upper 48 bits of sorted hashes."""
+    return (own >> np.uint64(16)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+
+
+def _unpacked(own: bytes) -> np.ndarray:
+    raw = np.zeros((len(own) // 6, 8), np.uint8)
+    raw[:, :6] = np.frombuffer(own, np.uint8).reshape(-1, 6)
+    return raw.view("<u8").ravel()
+
+
+def _wide_parity(own: np.ndarray) -> bytes:
+    """The set's size and an 8192-bit parity map."""
+    bit = np.bincount((own & np.uint64(8191)).astype(np.int64), minlength=8192) & 1
+    return np.int64(len(own)).tobytes() + np.packbits(bit.astype(np.uint8)).tobytes()
+
+
+def _may_link(x: bytes, y: bytes) -> bool:
+    """Exact bound: the maps' Hamming distance is at most the symmetric difference."""
+    m, n = np.frombuffer(x[:8], np.int64)[0], np.frombuffer(y[:8], np.int64)[0]
+    apart = int(np.bitwise_count(np.frombuffer(x[8:], np.uint64) ^ np.frombuffer(y[8:], np.uint64)).sum())
+    return apart * (NUM + DEN) <= (m + n) * (DEN - NUM)
+
+
+def _links(x: bytes, y: bytes) -> bool:
+    a, b = sorted((_unpacked(x), _unpacked(y)), key=len)
+    both = int((b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a).sum())
+    return DEN * both >= NUM * (len(a) + len(b) - both)
+
+
+def _held(pairs: DataFrame, digests: DataFrame, test) -> DataFrame:
+    """Those of (a, b) whose digests pass the test; the digests are dealt out once and used for both sides."""
 
     def check(batches):
         for b in batches:
-            keep = []
-            for x, y in zip(b.column(2), b.column(3)):
-                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
-                if len(x) > len(y):
-                    x, y = y, x
-                both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
-                keep.append(DEN * both >= NUM * (len(x) + len(y) - both))
+            keep = [test(x.as_py(), y.as_py()) for x, y in zip(b.column(2), b.column(3))]
             yield b.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    left, right = sets.select(F.col("node").alias("a"), F.col("own").alias("x")), sets.select(F.col("node").alias("b"), F.col("own").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct()
+    left, right = digests.select(F.col("node").alias("a"), F.col("own").alias("x")), digests.select(F.col("node").alias("b"), F.col("own").alias("y"))
+    return cut(pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct())
 
 
 def _pairs_of(lists: DataFrame, pick: str, bits: DataFrame, seen: DataFrame | None) -> DataFrame:
-    """Each member of a list with the list's member of least ``pick`` in another component; exact bounds apply."""
+    """Each member with one head: of the lists' members of least ``pick`` in other components, the one it shares
+    most lists with among those within the exact bounds."""
     heads = lists.groupBy("token").agg(F.min_by(F.struct("node", "component"), pick).alias("head"), F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y")
-    pairs = lists.join(heads, "token").where("component <> head.component").select(F.col("node").alias("a"), F.col("head.node").alias("b")).distinct()
+    met = lists.join(heads, "token").where("component <> head.component").groupBy(F.col("node").alias("a"), F.col("head.node").alias("b")).agg(F.count("*").alias("met"))
     if seen is not None:
-        pairs = pairs.join(seen, ["a", "b"], "left_anti")
-    both = pairs.join(bits.alias("p"), F.col("a") == F.col("p.node")).join(bits.alias("q"), F.col("b") == F.col("q.node"))
-    return both.where(_near("p", "q")).select("a", "b")
+        met = met.join(seen, ["a", "b"], "left_anti")
+    both = met.join(bits.alias("p"), F.col("a") == F.col("p.node")).join(bits.alias("q"), F.col("b") == F.col("q.node"))
+    return both.where(_near("p", "q")).groupBy("a").agg(F.min_by("b", F.struct(-F.col("met"), F.col("b"))).alias("b"))
 
 
-def _linked(pairs: DataFrame, docs: DataFrame, node: DataFrame) -> DataFrame:
+def _linked(pairs: DataFrame, docs: DataFrame, node: DataFrame, coarse: bool = False) -> DataFrame:
     """The pairs that reach the threshold; only the documents of these pairs are read into sets."""
     pairs = cut(pairs)
-    if pairs.isEmpty():
-        return pairs
-    ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
-    wanted = cut(ends.join(node.select("node", "doc_id"), "node"))
-    sets = _sets(docs, wanted.select("doc_id")).join(wanted.select("node"), "node", "left_semi").dropDuplicates(["node"])
-    return cut(_verified(pairs, cut(sets)))
+    for digest, test in (((_wide_parity, _may_link),) if coarse else ()) + ((_packed, _links),):
+        if pairs.isEmpty():
+            return pairs
+        ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
+        wanted = cut(ends.join(node.select("node", "doc_id"), "node").select("doc_id"))
+        pairs = _held(pairs, _digests(docs, wanted, digest), test)
+    return pairs
 
 
 def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
@@ -369,7 +395,7 @@ def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
     across = rest.alias("a").join(rest.alias("b"), (F.col("a.token") == F.col("b.token")) & (F.col("a.component") < F.col("b.component")) & _near("a", "b"))
     pairs = across.select(F.col("a.node").alias("a"), F.col("b.node").alias("b")).distinct()
     pairs = pairs.join(tried, ["a", "b"], "left_anti").join(tried.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti")
-    more = _linked(pairs, docs, node)
+    more = _linked(pairs, docs, node, coarse=True)
     if not more.isEmpty():
         found = components(links.unionAll(more))
 
