@@ -108,3 +108,19 @@ def test_ledger(spark, docs, none, tmp_path):
     assert ("a", "en", "words") not in got and got[("a", "de", "words")] == (1, 6)
     assert got[(None, None, "bpe")] == (1, 0) and got[("b", "en", "words")] == (2, 21)
     assert got[("c", "fr", "bpe")] == (1, len(ids_of(docs.where("doc_id = 5").first()["text"])))
+
+
+def test_ledger_query(spark, sf):
+    from treegrow.llm import queries
+
+    rows = spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id").collect()
+    want, seen = {}, set()
+    for r in rows:
+        if r["text"] in seen:
+            continue
+        seen.add(r["text"])
+        for name, n in (("words-1", len(r["text"].split())), ("word-bpe-49k-1", len(ids_of(r["text"])))):
+            d, t = want.get((r["source"], r["lang"], name), (0, 0))
+            want[(r["source"], r["lang"], name)] = (d + 1, t + n + 1)
+    got = {(r["source"], r["lang"], r["tokenizer"]): (r["documents"], r["tokens"]) for r in queries.op6_token_ledger(spark, sf).collect()}
+    assert got == want

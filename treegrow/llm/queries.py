@@ -38,16 +38,19 @@ def op5_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_token_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Three batches over all documents, one of them sent twice: inserts of two tokenizer versions, the
-    removal of documents in no language's favour (label-free rule: every third id), and revised counts of
-    the rest that add each document's end token."""
+    removal of exact copies (texts that a smaller doc_id has too), and revised counts of the rest that
+    add each document's end token."""
     docs = table(spark, sf_dir, "documents")
     counts = cut(token_ledger.token_counts(docs, {"words-1": None, "word-bpe-49k-1": TOKENIZER}))
-    gone, stays = F.col("doc_id") % 3 == 0, F.col("doc_id") % 3 != 0
+    marks = docs.select("doc_id", F.xxhash64("text").alias("h"))
+    first = marks.groupBy("h").agg(F.min("doc_id").alias("first"))
+    copies = cut(marks.join(first, "h").where("doc_id > first").select("doc_id").distinct())
+    gone, stays = counts.join(copies, "doc_id", "left_semi"), counts.join(copies, "doc_id", "left_anti")
     ledger = token_ledger.Ledger(spark, stage_path(spark, "token-ledger"))
     ledger.commit("0-insert", token_ledger.inserts(counts))
-    ledger.commit("1-delete", token_ledger.deletes(counts.where(gone)))
+    ledger.commit("1-delete", token_ledger.deletes(gone))
     ledger.commit("0-insert", token_ledger.inserts(counts))
-    ledger.commit("2-revise", token_ledger.revisions(counts.where(stays).withColumn("new", F.col("n_tokens") + 1), "new"))
+    ledger.commit("2-revise", token_ledger.revisions(stays.withColumn("new", F.col("n_tokens") + 1), "new"))
     return ledger.totals()
 
 
