@@ -162,7 +162,7 @@ def _statistics(docs: DataFrame, r: int) -> DataFrame:
         low, back = np.unique(np.concatenate([one, many]), return_inverse=True)
         df = np.bincount(back, np.concatenate([np.ones(len(one)), n]), len(low)).astype(np.int64)
         grade = np.frexp(df)[1] - 1  # floor of the binary logarithm
-        out = [(int(own.bucket.iloc[0]), 1, low[grade == g].tobytes(), bytes([min(g, 255)]), np.int64((grade == g).sum()).tobytes()) for g in np.unique(grade[grade >= LEAST_CLASS]).tolist()]
+        out = [(int(own.bucket.iloc[0]), 1, low[grade == g].tobytes(), bytes([min(g, 255)]), str(int((grade == g).sum())).encode()) for g in np.unique(grade[grade >= LEAST_CLASS]).tolist()]
         out.append((int(own.bucket.iloc[0]), 3, np.array([df.sum(), len(df)], np.int64).tobytes(), b"", b""))
         return pd.concat([rest, pd.DataFrame(out, columns=["bucket", "kind", "a", "b", "c"])])
 
@@ -187,7 +187,7 @@ def _documents(stats: DataFrame) -> DataFrame:
 
 def _frequent_table(stats: DataFrame) -> np.ndarray:
     """Slot -> binary logarithm of the document frequency for the most frequent shingles, 0 for the others."""
-    grades = stats.where("kind = 1").groupBy("b").agg(F.sum(F.conv(F.hex(F.reverse("c")), 16, 10).cast("long")).alias("n")).collect()  # 60 rows at most
+    grades = stats.where("kind = 1").groupBy("b").agg(F.sum(F.col("c").cast("string").cast("long")).alias("n")).collect()  # 60 rows at most
     sizes = {r["b"][0]: r["n"] for r in grades}
     least, held = 256, 0
     for g in sorted(sizes, reverse=True):
