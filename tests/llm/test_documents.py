@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import random
 import re
 
 from pyspark.sql import functions as F
@@ -79,6 +80,53 @@ def test_line_similarity_over_characters(spark):
     assert {tuple(r) for r in lines._similar(pairs, known, df).collect()} == {(at[1], at[2]), (at[3], at[4])}
 
 
+def edits(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def test_line_recall_by_force(spark):
+    draw = random.Random(3)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    rows, close = [], []
+    for size in (24, 42, 60, 150, 400):
+        for rate in (0.02, 0.05, 0.1):
+            for _ in range(20):
+                a = " ".join("".join(draw.choices(letters, k=draw.randint(2, 8))) for _ in range(size))[:size].rstrip()
+                b = list(a)
+                for at in draw.sample([i for i, c in enumerate(a) if c != " "], max(1, int(rate * len(a)))):
+                    b[at] = draw.choice(letters)
+                b = "".join(b)
+                if a != b and edits(a, b) <= len(a) // 10:
+                    close.append((size, rate, len(rows), len(rows) + 1))
+                rows += [(len(rows), a), (len(rows) + 1, b)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["group_id"] for r in lines.line_groups(df).collect()}
+    found = collections.defaultdict(list)
+    for size, rate, a, b in close:
+        found[size, rate].append(got.get(a, -1) == got.get(b, -2))
+    share = {k: sum(v) / len(v) for k, v in found.items()}
+    print({k: (round(share[k], 2), len(v)) for k, v in found.items()})
+    assert all(x >= (0.6 if rate == 0.1 else 0.9) for (_, rate), x in share.items())
+    members = collections.defaultdict(set)
+    for d, g in got.items():
+        members[g].add(d // 2)
+    assert all(len(m) == 1 for m in members.values())
+
+
+def test_short_and_unspaced_lines(spark):
+    wide = "春眠不覚暁処処聞啼鳥夜来風雨声花落知多少春眠不覚暁処処聞啼鳥"
+    df = spark.createDataFrame([(1, "keep me\n" + wide), (2, "Keep me!\n" + wide.replace("風", "雪", 1)), (3, "---\n---\nkeep it")], "doc_id long, text string")
+    got = {(r["doc_id"], r["line_no"]): (r["group_id"], r["keep"]) for r in lines.line_groups(df, short=True).collect()}
+    assert got[(1, 0)][0] == got[(2, 0)][0] and got[(1, 0)][1] and not got[(2, 0)][1]
+    assert got[(1, 1)][0] == got[(2, 1)][0] and got[(1, 1)][1] and not got[(2, 1)][1]
+    assert got[(3, 2)][1] and (3, 0) not in got and (3, 1) not in got
+
+
 def test_simhash_by_force(spark):
     text = "alpha beta gamma delta epsilon zeta"
     df = spark.createDataFrame([(1, text)], "doc_id long, text string")

@@ -21,7 +21,7 @@ def op2_bin_slack_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lines.line_groups(table(spark, sf_dir, "documents"))
+    return lines.line_groups(table(spark, sf_dir, "documents"), short=True)
 
 
 def op4_anisotropic_search(spark: SparkSession, sf_dir: str) -> DataFrame:
