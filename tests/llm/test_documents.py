@@ -192,6 +192,28 @@ def test_toxicity(spark, sf, docs, none):
     assert {r["score"] for r in toxicity.score(docs, blank).collect()} == {0.0} and toxicity.score(none, g).count() == 0
 
 
+def test_threat_only(spark):
+    words = [f"plain{i}" for i in range(300)]
+    threats = ["we will kill you tonight .", "they shall hurt your family .", "i want to destroy them ."]
+    calm = ["a way to kill time .", "never will we kill you .", "do not hurt yourself .", "to destroy an old wall ."]
+    rows, marks = [], []
+    for i in range(400):
+        bad = i % 4 == 0
+        rows.append((i, " ".join(words[(i * 7 + j) % 300] for j in range(30)) + " . " + (threats[i % 3] if bad else calm[i % 4])))
+        marks.append((i, int(bad)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame(marks, "doc_id long, toxic int")
+    g = toxicity.fit(df, labels)
+    new = [(1000, "I will kill you tonight"), (1001, "I will not kill you"), (1002, "It helps to kill time"), (1003, "(I will 'KILL' her!)"), (1004, "ich werde dich töten")]
+    both = {r["doc_id"]: r["predicted"] for r in toxicity.score(spark.createDataFrame(new, "doc_id long, text string"), toxicity.Grammar(shift=g.shift, base=g.base, threats=g.threats, fitted=True)).collect()}
+    assert both == {1000: 1, 1001: 0, 1002: 0, 1003: 1, 1004: 1}
+    got = {r["doc_id"]: r["predicted"] for r in toxicity.score(spark.createDataFrame(new, "doc_id long, text string"), g).collect()}
+    assert got[1000] == 1 and got[1002] == 0
+    often = spark.createDataFrame([(i, f"{w} die {v} sie oder") for i, (w, v) in enumerate(zip(words, words[1:]))], "doc_id long, text string")
+    g = toxicity.fit(often, spark.createDataFrame([(i, 0) for i in range(299)], "doc_id long, toxic int"))
+    assert not len(g.stems) and toxicity.keep_clean(often, g).count() == 299 and toxicity.keep_clean(spark.createDataFrame(new[:1], "doc_id long, text string"), g).count() == 0
+
+
 def test_resampling(spark, docs, none):
     labels = spark.createDataFrame([(1, 1, 0), (4, 1, 0), (6, 0, 0)], "doc_id long, quality int, toxic int")
     got = resampling.resample(docs, labels, keep=0.5).collect()

@@ -5,6 +5,9 @@ toxic documents), threat verbs, targets, negations, reporting verbs, clause ends
 read the symbols of a clause and emit, for each insult or threat, the pattern it stands in: is a person
 addressed, is it negated, is it reported speech.  Each pattern has a weight learned from the labels, so
 what counts is the matched clause, not the word alone; a document's score is the noisy-or of its clauses.
+A threat's weight is learned for its verb and pattern, from documents without an insult (so that a verb that
+is a plain word of another language, as "die", weighs little); each counts once a document, by what it adds
+to the rate of matchless texts.
 
 Labels are learned from a sample of at most FIT_ROWS labelled rows outside the held-out fifth.  Evidence
 for a stem is counted by distinct documents up to near copies (documents of equal least word-pair hash
@@ -32,6 +35,7 @@ FIT_ROWS = 20_000
 PREFIXES = (4, 5, 6)
 STEMS = 20_000
 FOLDS = 5
+THREAT_PRIOR = 0.6
 
 # Closed-class words of the four languages of the corpus.
 TARGETS = "you your yours yourself he she they them his her their u du dich dir dein ihr euch sie er tu toi te vous votre il elle ils tú tu te usted ustedes él ella ellos".split()
@@ -40,6 +44,7 @@ REPORTS = "said says say wrote writes called calls told claims quote quoted sagt
 THREATS = "kill hurt destroy burn beat die töten schlagen sterben tuer frapper mourir matar golpear morir".split()
 
 _CLAUSE_END = re.compile(rb"[.!?;:\n]")
+_THREAT = re.compile(rb"(?i)(?<![^\x20\x09-\x0D.,;:!?\"'()\[\]])(?:" + b"|".join(w.encode() for w in THREATS) + rb")(?![^\x20\x09-\x0D.,;:!?\"'()\[\]])")
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 _EDGE = b".,;:!?\"'()[]"
 
@@ -76,50 +81,75 @@ def compose(clause: str) -> list[tuple[int, str]]:
 
 @dataclass
 class Grammar:
-    """Learned weights: stem hash -> share toxic, pattern -> log-odds shift, share toxic without any match."""
+    """Learned weights: stem hash -> share toxic, pattern -> log-odds shift, threat verb and pattern -> toxic
+    and all documents with it, share toxic without any match; without labels nothing is fitted."""
 
     stems: np.ndarray = field(default_factory=lambda: np.zeros(0, np.uint64))
     weight: np.ndarray = field(default_factory=lambda: np.zeros(0))
     shift: dict[str, float] = field(default_factory=dict)
     base: float = 0.0
+    threats: dict[str, tuple[int, int]] = field(default_factory=dict)
+    fitted: bool = False
 
     def matches(self, texts: pa.Array):
-        """Per text with a match: its index and the (pattern, stem weight) of each matched clause part."""
+        """Per text with a match: its index and the (pattern, stem weight) of each matched clause part.
+
+        A threat's pattern is followed by its verb; it has no stem weight.
+        """
         for at, part in K.slices(texts):
             buf, off = K.raw(part)
             starts, ends, first = K.spans(buf, off)
-            if not len(starts) or not len(self.stems):
+            if not len(starts) or not self.fitted:
                 continue
             weight = np.zeros(len(starts))
-            for hashes, which in features(buf, starts, ends):
+            for hashes, which in features(buf, starts, ends) if len(self.stems) else ():
                 pos = np.minimum(np.searchsorted(self.stems, hashes), len(self.stems) - 1)
                 hit = self.stems[pos] == hashes
                 np.maximum.at(weight, which[hit], self.weight[pos[hit]])
             hits = np.flatnonzero(weight)
+            verbs = np.array([m.start() for m in _THREAT.finditer(buf.tobytes())], np.int64)
             owner = np.searchsorted(first, hits, "right") - 1
-            for n in np.unique(owner).tolist():
+            threatener = np.searchsorted(off, verbs, "right") - 1
+            for n in np.union1d(owner, threatener).tolist():
                 text = buf[off[n] : off[n + 1]].tobytes()
                 own = {int(starts[h] - off[n]): weight[h] for h in hits[owner == n]}
                 found = []
-                for lo, hi in self._clauses(text, own):
+                for lo, hi in self._clauses(text, [*own, *(verbs[threatener == n] - off[n]).tolist()]):
                     words = [(m.start() + lo, m.group().strip(_EDGE).lower()) for m in _WORD.finditer(text[lo:hi])]
                     marks = "".join("I" if p in own else SYMBOLS.get(w, "-") for p, w in words)
-                    found += [(pattern, own.get(words[i][0], 0.6)) for i, pattern in compose(marks)]
-                yield at + n, found
+                    for i, pattern in compose(marks):
+                        at_word, word = words[i]
+                        found.append((pattern, own[at_word]) if at_word in own else (f"{pattern}:{word.decode()}", 0.0))
+                if found:
+                    yield at + n, found
 
     @staticmethod
-    def _clauses(text: bytes, own: dict[int, float]):
+    def _clauses(text: bytes, places: list[int]):
         """The clauses that hold a match, as byte ranges cut at word boundaries."""
         ends = [m.end() for m in _CLAUSE_END.finditer(text) if m.end() == len(text) or text[m.end()] in b" \t\n\v\f\r" or m.group() == b"\n"]
         bounds = np.array([0, *ends, len(text)])
-        for k in np.unique(np.searchsorted(bounds, np.fromiter(own, np.int64, len(own)), "right")).tolist():
+        for k in np.unique(np.searchsorted(bounds, np.array(places, np.int64), "right")).tolist():
             yield int(bounds[k - 1]), int(bounds[k]) if k < len(bounds) else len(text)
 
+    def threat(self, pattern: str) -> float:
+        """Share toxic of a threat; few documents are drawn to its verb's plain threat, this to THREAT_PRIOR."""
+        kind, verb = pattern.split(":")
+        a, n = self.threats.get(f"Tg:{verb}", (0, 0))
+        share = (a + 2 * THREAT_PRIOR) / (n + 2)
+        if kind != "Tg":
+            z = math.log(share / (1 - share)) + self.shift.get("I" + kind[1:], 0.0)
+            a, n = self.threats.get(pattern, (0, 0))
+            share = (a + 2 / (1 + math.exp(-z))) / (n + 2)
+        return share
+
     def score(self, found: list[tuple[str, float]]) -> float:
         clean = 1 - self.base
         for pattern, p in found:
-            z = math.log(p / (1 - p)) + self.shift.get(pattern, 0.0)
-            clean *= 1 - 1 / (1 + math.exp(-max(-8.0, min(8.0, z))))
+            if pattern[0] == "I":
+                z = math.log(p / (1 - p)) + self.shift.get(pattern, 0.0)
+                clean *= 1 - 1 / (1 + math.exp(-max(-8.0, min(8.0, z))))
+        for pattern in {pattern for pattern, _ in found if pattern[0] == "T"}:
+            clean *= min(1.0, (1 - self.threat(pattern)) / (1 - self.base))
         return 1 - clean
 
     def scores(self, texts: pa.Array) -> np.ndarray:
@@ -186,8 +216,6 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Grammar:
     counted = sample.where("toxic = 1").select("text").mapInArrow(toxic_features, "feature long, signature long").groupBy("feature").agg(F.count_distinct("signature").alias("a"))
     rank = counted.where("a >= 3").orderBy(F.desc("a"), "feature").limit(STEMS).collect()
     stems = np.array(sorted(np.int64(r["feature"]).view(np.uint64) for r in rank), np.uint64)
-    if not len(stems):
-        return Grammar()
     toxic = {int(np.int64(r["feature"]).view(np.uint64)): r["a"] for r in rank}
     sent = spark.sparkContext.broadcast(stems)
 
@@ -195,14 +223,14 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Grammar:
         stems = sent.value
         for b in batches:
             for f, sign in _document_features(b.column(0)):
-                f = f[stems[np.minimum(np.searchsorted(stems, f), len(stems) - 1)] == f]
+                f = f[stems[np.minimum(np.searchsorted(stems, f), len(stems) - 1)] == f] if len(stems) else f[:0]
                 yield pa.RecordBatch.from_arrays([_signed(f), _signed(np.full(len(f), sign))], ["feature", "signature"])
 
     counted = sample.where("toxic = 0").select("text").mapInArrow(clean_features, "feature long, signature long").groupBy("feature").agg(F.count_distinct("signature").alias("b"))
     clean = {int(np.int64(r["feature"]).view(np.uint64)): r["b"] for r in counted.collect()}  # STEMS rows at most
     share = {s: (toxic[s] - 0.4) / (toxic[s] + 2 * clean.get(s, 0)) for s in toxic}
     chosen = sorted(s for s, p in share.items() if p >= 0.9)
-    g = Grammar(np.array(chosen, np.uint64), np.array([min(0.995, share[s]) for s in chosen]))
+    g = Grammar(np.array(chosen, np.uint64), np.array([min(0.995, share[s]) for s in chosen]), fitted=True)
 
     def patterns(batches):
         for b in batches:
@@ -211,14 +239,19 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Grammar:
             rows = []
             for n, found in g.matches(b.column(0)):
                 seen[n] = True
-                rows += [(p, int(toxic[n])) for p in {p for p, _ in found}]
+                patterns = {p for p, _ in found}
+                insults = {p for p in patterns if p[0] == "I"}
+                rows += [(p, int(toxic[n])) for p in insults or patterns]
             rows += [("", int(t)) for t in toxic[~seen]]
             yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.int32())], ["pattern", "toxic"])
 
     seen = sample.mapInArrow(patterns, "pattern string, toxic int").groupBy("pattern").agg(F.sum("toxic").alias("a"), F.sum(1 - F.col("toxic")).alias("b")).collect()
-    odds = {r["pattern"]: math.log((r["a"] + 1) / (r["b"] + 1)) for r in seen}
-    a, b = sum(r["a"] for r in seen if r["pattern"]), sum(r["b"] for r in seen if r["pattern"])
-    g.shift = {p: max(-4.0, min(1.0, z - math.log((a + 1) / (b + 1)))) for p, z in odds.items() if p}
+    if not seen:
+        return Grammar()
+    g.threats = {r["pattern"]: (r["a"], r["a"] + r["b"]) for r in seen if r["pattern"].startswith("T")}  # four contexts a verb
+    odds = {r["pattern"]: math.log((r["a"] + 1) / (r["b"] + 1)) for r in seen if r["pattern"].startswith("I")}
+    a, b = (sum(r[c] for r in seen if r["pattern"].startswith("I")) for c in "ab")
+    g.shift = {p: max(-4.0, min(1.0, z - math.log((a + 1) / (b + 1)))) for p, z in odds.items()}
     none = next((r for r in seen if not r["pattern"]), None)
     g.base = min(0.4, none["a"] / max(1, none["a"] + none["b"])) if none else 0.0
     return g
