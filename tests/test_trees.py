@@ -155,3 +155,8 @@ def test_assign_tid_is_the_rank(spark):
     df = spark.range(500).select((F.col("id") * 37 % 500).alias("v"))
     got = lists.assign_tid(df, ["v"], 4).collect()
     assert sorted((r["tid"], r["v"]) for r in got) == [(i, i) for i in range(500)]
+
+
+def test_wide_sets_hold_all_rows(spark, sf):
+    rows = catalogue.frame(spark, sf, "f2")[0].count()
+    assert all(catalogue.frame(spark, sf, n)[0].count() == rows for n in ("w3", "w4", "w5", "w6"))

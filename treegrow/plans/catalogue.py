@@ -38,10 +38,10 @@ SETS = {
     "f7": (workloads.train_sql("f7"), workloads.train_schema()),
     "orders": (ORDERS, ORDERS_SCHEMA),
     "events": (EVENTS, EVENTS_SCHEMA),
-    "w3": (workloads.train_sql("f2", 32, 4), workloads.train_schema(32)),
-    "w4": (workloads.train_sql("f7", 32, 4), workloads.train_schema(32)),
-    "w5": (workloads.train_sql("f2", 64, 8), workloads.train_schema(64)),
-    "w6": (workloads.train_sql("f7", 64, 8), workloads.train_schema(64)),
+    "w3": (workloads.train_sql("f2", 32), workloads.train_schema(32)),
+    "w4": (workloads.train_sql("f7", 32), workloads.train_schema(32)),
+    "w5": (workloads.train_sql("f2", 64), workloads.train_schema(64)),
+    "w6": (workloads.train_sql("f7", 64), workloads.train_schema(64)),
 }
 
 
