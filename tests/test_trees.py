@@ -160,3 +160,19 @@ def test_assign_tid_is_the_rank(spark):
 def test_wide_sets_hold_all_rows(spark, sf):
     rows = catalogue.frame(spark, sf, "f2")[0].count()
     assert all(catalogue.frame(spark, sf, n)[0].count() == rows for n in ("w3", "w4", "w5", "w6"))
+
+
+def test_group_and_depth_first_executors(spark, sf):
+    df, s = catalogue.frame(spark, sf, "f7")
+    df = df.cache()
+    p = Params(max_depth=4, local_rows=0)
+    want = growth.grow(df, s, p)
+    run = {n: schemes.run_scheme(df, s, n, 3, 2, p) for n in ("static_subtree", "subtree_groups", "depth_first_resort")}
+    assert all(growth.same_tree(want, got) == 0 for got, _ in run.values())
+    static, groups, first = (run[n][1] for n in ("static_subtree", "subtree_groups", "depth_first_resort"))
+    order = [r[2] for r in first.rows]
+    assert order == sorted(order) and len(set(order)) == len(order) and max(r[0] for r in first.rows) == 3
+    owners = {r[4] for r in static.rows}
+    assert owners == {0, 1, 2} and static.queue_checks == 0 and groups.queue_checks > 0
+    alone = {r[2][:2] for r in static.rows if r[4] == 2 and r[0]}
+    assert len(alone) == 1 and all((r[2][:2] in alone) == (r[4] == 2) for r in static.rows if r[0])

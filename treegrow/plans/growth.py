@@ -99,52 +99,61 @@ def finish_locally(frame: DataFrame, leaves: list[dict], schema: TreeSchema, p:
 
 def grow(frame: DataFrame, schema: TreeSchema, p: Params = Params(), evaluator: Evaluator | None = None, on_level: Callable | None = None) -> TreeModel:
     """Grow breadth first.  ``evaluator`` schedules steps E and W of a level; all schedules see the same splits."""
-    spark = frame.sparkSession
-    model = TreeModel(schema)
+    model, work, level, p = start(frame, schema, p)
+    depth = 0
+    while level:
+        work, level = step(model, work, level, depth, p, evaluator, on_level)
+        depth += 1
+    return model
+
+
+def start(frame: DataFrame, schema: TreeSchema, p: Params) -> tuple[TreeModel, DataFrame, list[dict], Params]:
+    """An empty model, the rows at node 0, the root as the first level (none without rows), the parameters to use."""
     work = frame.withColumn("node_id", F.lit(0).cast("long")).select("node_id", "cls", *schema.features)
     counts = root_counts(work, schema)
-    if not sum(counts):
-        return model
     if sum(counts) >= impurity_limit():
         p = Params(**{**p.__dict__, "wide": True})
-    level = [{"id": 0, "path": "T", "counts": counts}]
-    new_id, depth = 1, 0
-    while level:
-        for x in level:
-            model.rows[x["path"]] = {"path": x["path"], "depth": depth, "counts": x["counts"], "attr": None, "kind": None, "threshold": None, "subset": None, "score": None}
-        active = [x for x in level if local.may_split(x["counts"], depth, p)]
-        small = [x for x in active if sum(x["counts"]) <= p.local_rows]
-        if small:
-            for r in finish_locally(work, small, schema, p):
-                model.rows[r["path"]] = r
-        active = [x for x in active if sum(x["counts"]) > p.local_rows]
-        if not active:
-            break
-        if on_level:
-            on_level(depth, active)
-        nodes = node_table(spark, active)
-        won = evaluator(work, nodes, active) if evaluator else winners(kernels.evaluate(work, nodes, schema, p))
-        at = {x["id"]: x for x in active}
-        level, splits = [], []
-        for w in sorted(won, key=lambda w: at[w["node_id"]]["path"]):
-            x = at[w["node_id"]]
-            if not local.worth(x["counts"], w["score"], p):
-                continue
-            model.rows[x["path"]] |= {"attr": w["attr"], "kind": w["kind"], "threshold": w["threshold"], "subset": w["subset"], "score": w["score"]}
-            kids = []
-            for side in ("left", "right"):
-                c = [int(v) for v in w[side]]
-                level.append({"id": new_id, "path": x["path"] + side[0].upper(), "counts": c})
-                kids.append(new_id if local.may_split(c, depth + 1, p) else None)
-                new_id += 1
-            splits.append((w["node_id"], w["attr"], w["kind"], w["threshold"], w["subset"], *kids))
-        depth += 1
-        if splits and any(s[5] is not None or s[6] is not None for s in splits):
-            table = spark.createDataFrame(splits, "node_id long, attr int, kind int, threshold double, subset array<int>, left_id long, right_id long")
-            work = kernels.route(work, table, schema)
-            if depth % p.checkpoint_every == 0:
-                work = cut(work)
-    return model
+    return TreeModel(schema), work, [{"id": 0, "path": "T", "counts": counts}] if sum(counts) else [], p
+
+
+def step(model: TreeModel, work: DataFrame, level: list[dict], depth: int, p: Params, evaluator: Evaluator | None = None, on_level: Callable | None = None) -> tuple[DataFrame, list[dict]]:
+    """Put the leaves of a level into the model and split them: the routed rows and the next level."""
+    spark, schema = work.sparkSession, model.schema
+    for x in level:
+        model.rows[x["path"]] = {"path": x["path"], "depth": depth, "counts": x["counts"], "attr": None, "kind": None, "threshold": None, "subset": None, "score": None}
+    active = [x for x in level if local.may_split(x["counts"], depth, p)]
+    small = [x for x in active if sum(x["counts"]) <= p.local_rows]
+    if small:
+        for r in finish_locally(work, small, schema, p):
+            model.rows[r["path"]] = r
+    active = [x for x in active if sum(x["counts"]) > p.local_rows]
+    if not active:
+        return work, []
+    if on_level:
+        on_level(depth, active)
+    nodes = node_table(spark, active)
+    won = evaluator(work, nodes, active) if evaluator else winners(kernels.evaluate(work, nodes, schema, p))
+    at = {x["id"]: x for x in active}
+    new_id = max(x["id"] for x in level) + 1
+    after, splits = [], []
+    for w in sorted(won, key=lambda w: at[w["node_id"]]["path"]):
+        x = at[w["node_id"]]
+        if not local.worth(x["counts"], w["score"], p):
+            continue
+        model.rows[x["path"]] |= {"attr": w["attr"], "kind": w["kind"], "threshold": w["threshold"], "subset": w["subset"], "score": w["score"]}
+        kids = []
+        for side in ("left", "right"):
+            c = [int(v) for v in w[side]]
+            after.append({"id": new_id, "path": x["path"] + side[0].upper(), "counts": c})
+            kids.append(new_id if local.may_split(c, depth + 1, p) else None)
+            new_id += 1
+        splits.append((w["node_id"], w["attr"], w["kind"], w["threshold"], w["subset"], *kids))
+    if splits and any(s[5] is not None or s[6] is not None for s in splits):
+        table = spark.createDataFrame(splits, "node_id long, attr int, kind int, threshold double, subset array<int>, left_id long, right_id long")
+        work = kernels.route(work, table, schema)
+        if (depth + 1) % p.checkpoint_every == 0:
+            work = cut(work)
+    return work, after
 
 
 def impurity_limit() -> int:

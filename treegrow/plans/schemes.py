@@ -109,23 +109,18 @@ class Scheduler:
         d = len(self.schema.features)
         found: list[dict] = []
         save = lambda rows: found.extend(rows)  # noqa: E731  list.extend is atomic
-        if self.scheme in ("serial_presort", "record_partition"):
+        if self.scheme == "serial_presort":
             save(self.unit(frame, nodes, leaves, list(range(d)), 0))
+        elif self.scheme == "record_partition":  # the workers share the records of one node at a time
+            for x in leaves:
+                save(self.unit(frame, nodes, [x], list(range(d)), 0))
+                self.trace.barriers += 1
         elif self.scheme in ("level_barrier", "self_scheduling", "static_attributes", "guided"):
             units = [list(c) for c in chunks(d, self.workers, self.scheme)]
             self._pool(units, lambda u, w: save(self.unit(frame, nodes, leaves, u, w)), self.scheme == "static_attributes")
             self.trace.barriers += 2
         elif self.scheme in ("block_window", "sliding_window"):
             self._windows(frame, nodes, leaves, d, save)
-        elif self.scheme in ("subtree_groups", "static_subtree"):
-            groups = self._groups(leaves)
-            self._pool(groups, lambda u, w: save(self.unit(frame, nodes, u, list(range(d)), w)))
-            self.trace.barriers += len(groups)
-            self.trace.queue_checks += len(groups)
-        elif self.scheme == "depth_first_resort":
-            for x in leaves:
-                save(self.unit(frame, nodes, [x], list(range(d)), 0))
-                self.trace.barriers += 1
         else:
             raise ValueError(self.scheme)
         self.level += 1
@@ -164,17 +159,75 @@ class Scheduler:
         self._pool([(i, c) for i in range(len(packs)) for c in parts], run)
         self.trace.barriers += 1 if self.scheme == "sliding_window" else -(-len(packs) // k) + 1
 
-    def _groups(self, leaves: list[dict]) -> list[list[dict]]:
-        """Halve leaves and workers until a group has one of either."""
-        out, todo = [], [(leaves, self.workers)]
-        while todo:
-            own, w = todo.pop()
-            if len(own) == 1 or w == 1:
-                out.append(own)
-                continue
-            m = (len(own) + 1) // 2
-            todo += [(own[:m], (w + 1) // 2), (own[m:], w // 2)]
-        return out
+
+def _of(work: DataFrame, leaves: list[dict]) -> DataFrame:
+    return work.where(F.col("node_id").isin([x["id"] for x in leaves]))
+
+
+def run_depth_first(frame: DataFrame, schema: TreeSchema, p: Params, trace: Trace) -> growth.TreeModel:
+    """One node at a time, left before right; each node's lists are made and sorted anew from its own rows."""
+    model, work, level, p = growth.start(frame, schema, p)
+    todo = [(work, x, 0) for x in level]
+    while todo:
+        work, leaf, depth = todo.pop()
+        one = Scheduler(schema, p, "serial_presort", 1, 1, trace)
+        one.level = depth
+        work, kids = growth.step(model, _of(work, [leaf]), [leaf], depth, p, one)
+        todo += [(work, x, depth + 1) for x in reversed(kids)]
+    return model
+
+
+def run_groups(frame: DataFrame, schema: TreeSchema, p: Params, workers: int, window: int, trace: Trace, dynamic: bool, inner: str = "level_barrier") -> growth.TreeModel:
+    """Groups of workers that own subtrees, each growing its leaves level by level with the inner scheme.
+
+    After a level a group of several workers and leaves halves both, and each half goes on by itself.  A
+    dynamic group that ends puts its workers on the FREE queue, and a group that ends a level takes all that
+    wait there; a static group keeps its workers and its leaves.
+    """
+    model, work, level, p = growth.start(frame, schema, p)
+    free: list[int] = []
+    threads: list[InheritableThread] = []
+    errors: list[BaseException] = []
+
+    def launch(*own) -> None:
+        t = InheritableThread(target=group, args=own)
+        with trace.lock:
+            threads.append(t)
+        t.start()
+
+    def group(team: list[int], work: DataFrame, leaves: list[dict], depth: int) -> None:
+        try:
+            while leaves and not errors:
+                mine = Trace()
+                one = Scheduler(schema, p, inner, len(team), window, mine)
+                one.level = depth
+                work, leaves = growth.step(model, _of(work, leaves), leaves, depth, p, one)
+                depth += 1
+                with trace.lock:
+                    trace.rows += [(*r[:4], team[r[4]], *r[5:]) for r in mine.rows]
+                    trace.barriers, trace.locks, trace.waits = trace.barriers + mine.barriers, trace.locks + mine.locks, trace.waits + mine.waits
+                    if dynamic and leaves:
+                        trace.queue_checks += 1
+                        team = team + free
+                        free.clear()
+                if len(team) > 1 and len(leaves) > 1:
+                    m, w = (len(leaves) + 1) // 2, (len(team) + 1) // 2
+                    launch(team[w:], work, leaves[m:], depth)
+                    team, leaves = team[:w], leaves[:m]
+            if dynamic:
+                with trace.lock:
+                    free.extend(team)
+        except BaseException as e:  # noqa: BLE001  raised again below
+            errors.append(e)
+
+    launch(list(range(workers)), work, level, 0)
+    at = 0
+    while at < len(threads):  # a group is launched before the one that launches it ends
+        threads[at].join()
+        at += 1
+    if errors:
+        raise errors[0]
+    return model
 
 
 def run_scheme(frame: DataFrame, schema: TreeSchema, scheme: str, workers: int = 2, window: int = 4, p: Params = Params()) -> tuple[growth.TreeModel, Trace]:
@@ -182,6 +235,10 @@ def run_scheme(frame: DataFrame, schema: TreeSchema, scheme: str, workers: int =
     trace = Trace()
     if scheme not in ("subtree_groups", "static_subtree"):
         p = Params(**{**p.__dict__, "local_rows": 0})
+    if scheme == "depth_first_resort":
+        return run_depth_first(frame, schema, p, trace), trace
+    if scheme in ("subtree_groups", "static_subtree"):
+        return run_groups(frame, schema, p, workers, window, trace, scheme == "subtree_groups"), trace
     if scheme == "record_partition":
         p = Params(**{**p.__dict__, "bounds": kernels.range_bounds(frame, schema, max(2, workers))})
     return growth.grow(frame, schema, p, Scheduler(schema, p, scheme, workers, window, trace)), trace
