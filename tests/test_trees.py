@@ -176,3 +176,8 @@ def test_group_and_depth_first_executors(spark, sf):
     assert owners == {0, 1, 2} and static.queue_checks == 0 and groups.queue_checks > 0
     alone = {r[2][:2] for r in static.rows if r[4] == 2 and r[0]}
     assert len(alone) == 1 and all((r[2][:2] in alone) == (r[4] == 2) for r in static.rows if r[0])
+
+
+def test_natural_trees_grow_in_full(spark, sf):
+    deepest = lambda n: catalogue.REGISTRY[f"natural_{n}"][0](spark, sf).selectExpr("max(depth)").first()[0]
+    assert deepest("toxic") > 6 and deepest("orders") == 6

@@ -97,7 +97,7 @@ def _natural(name: str) -> None:
     @query(f"natural_{name}")
     def run(spark, sf):
         df, s = workloads.natural(spark, sf, name)
-        return growth.grow(df, s, Params(max_depth=6)).frame(spark)
+        return growth.grow(df, s, Params(max_depth=6 if name in ("lineitem", "orders", "events") else None)).frame(spark)
 
 
 for _n in workloads.NATURAL:
@@ -350,12 +350,13 @@ EXECUTED = ("serial_presort", "depth_first_resort", "static_attributes", "self_s
 
 @query("tree_same_across_schemes", "SELECT unnest([" + ", ".join(f"'{s}'" for s in EXECUTED) + "]) AS scheme, 0 AS differing_paths")
 def _same(spark, sf):
-    df, s = frame(spark, sf, "orders")
+    """On f2, to full depth, every level by the scheme; the window is smaller than the widest level."""
+    df, s = frame(spark, sf, "f2")
     df = df.cache()
-    want = growth.grow(df, s, Params(max_depth=2))
+    want = growth.grow(df, s, Params())
     rows = []
     for scheme in EXECUTED:
-        got, _ = schemes.run_scheme(df, s, scheme, 2, 2, Params(max_depth=2))
+        got, _ = schemes.run_scheme(df, s, scheme, 2, 2, Params(local_rows=0))
         rows.append((scheme, growth.same_tree(want, got)))
     df.unpersist()
     return spark.createDataFrame(rows, "scheme string, differing_paths int")
@@ -363,10 +364,10 @@ def _same(spark, sf):
 
 @query("scheme_trace")
 def _trace(spark, sf):
-    df, s = frame(spark, sf, "orders")
+    df, s = frame(spark, sf, "f2")
     rows = []
     for scheme in ("level_barrier", "block_window", "sliding_window", "subtree_groups"):
-        _, t = schemes.run_scheme(df, s, scheme, 2, 2, Params(max_depth=2, local_rows=0))
+        _, t = schemes.run_scheme(df, s, scheme, 2, 2, Params(local_rows=0))
         rows.append((scheme, len(t.rows), t.barriers, t.locks, t.waits, t.queue_checks))
     return spark.createDataFrame(rows, "scheme string, jobs int, barriers int, locks int, waits int, queue_checks int")
 
