@@ -5,7 +5,7 @@ A batch of changes holds inserts, deletes and revised counts of documents; each
 language and tokenizer version before anything is written.  A batch is committed by writing its sums
 under its own id and then a marker; a batch whose marker exists is not applied again, and one that was
 left half written is overwritten, so a commit can be repeated after any loss.  Totals are the sum over
-committed batches; compact() folds them into one base.
+committed batches.
 
 Defined results: null source or language is a group of its own; null text has no tokens; groups whose
 documents are all gone are left out; an empty batch changes nothing.
