@@ -60,6 +60,23 @@ def test_local_equals_distributed_and_bucketed(spark, sf):
             assert [x + y for x, y in zip(a.rows[p + "L"]["counts"], a.rows[p + "R"]["counts"])] == r["counts"]
 
 
+def test_levels_of_large_and_small_nodes(spark):
+    """Whatever the size from which a node is finished in one task, the tree is the same."""
+    rng = np.random.default_rng(5)
+    rows = [(int(rng.integers(0, 2)), float(rng.integers(0, 60)), int(rng.integers(0, 3))) for _ in range(400)]
+    df = toy(spark, rows).cache()
+    for schema in (TOY, TreeSchema(("x",), frozenset(), ("a", "b"))):
+        want = growth.grow(df, schema, Params(local_rows=1000, max_depth=7))
+        assert len(want.rows) > 50
+        assert growth.same_tree(want, growth.grow(df, schema, Params(local_rows=100, max_depth=7))) == 0
+    assert growth.same_tree(want, schemes.run_scheme(df, schema, "subtree_groups", 2, 2, Params(local_rows=100, max_depth=7))[0]) == 0
+
+
+def test_gini_of_very_many_rows():
+    c = np.array([[5_000_000_000, 5_000_000_000]], np.int64)
+    assert impurity.np_side(c, "gini")[0] == 5e9
+
+
 def test_full_growth_shapes(spark, sf):
     for fn, nodes in (("f2", 33), ("f7", 283)):
         df, s = workloads.train(spark, sf, fn)

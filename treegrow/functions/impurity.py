@@ -56,7 +56,8 @@ def np_side(counts: np.ndarray, criterion: str) -> np.ndarray:
     """The same for an integer array of shape (candidates, classes)."""
     n = counts.sum(1).astype(np.float64)
     if criterion == "gini":
-        return n * (1.0 - (counts * counts).sum(1).astype(np.float64) / (n * n))
+        whole = counts.astype(object) if len(counts) and counts.sum(1).max() >= WIDE_FROM else counts
+        return n * (1.0 - (whole * whole).sum(1).astype(np.float64) / (n * n))
     c = counts.astype(np.float64)
     if criterion == "entropy":
         with np.errstate(divide="ignore", invalid="ignore"):

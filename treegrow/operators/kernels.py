@@ -23,7 +23,11 @@ EXHAUSTIVE_CARD = 12
 
 @dataclass(frozen=True)
 class Params:
-    """Stop rules and choices of a run.  ``bounds`` are range-bucket edges by attribute; None: one window per list."""
+    """Stop rules and choices of a run.
+
+    ``bounds`` are range-bucket edges by attribute, found once by the run itself where it is None; an empty
+    dictionary asks for one window per list.
+    """
 
     min_rows: int = 2
     max_depth: int | None = None

@@ -113,6 +113,8 @@ def start(frame: DataFrame, schema: TreeSchema, p: Params) -> tuple[TreeModel, D
     counts = root_counts(work, schema)
     if sum(counts) >= impurity_limit():
         p = Params(**{**p.__dict__, "wide": True})
+    if p.bounds is None and sum(counts) > p.local_rows:  # the levels are searched as jobs: no list in one task
+        p = Params(**{**p.__dict__, "bounds": kernels.range_bounds(frame, schema)})
     return TreeModel(schema), work, [{"id": 0, "path": "T", "counts": counts}] if sum(counts) else [], p
 
 
@@ -132,6 +134,8 @@ def step(model: TreeModel, work: DataFrame, level: list[dict], depth: int, p: Pa
     if on_level:
         on_level(depth, active)
     nodes = node_table(spark, active)
+    if small:  # rows of finished subtrees take no part in this level nor in later ones
+        work = work.join(F.broadcast(nodes.select("node_id")), "node_id", "left_semi").select(work.columns)
     won = evaluator(work, nodes, active) if evaluator else winners(kernels.evaluate(work, nodes, schema, p))
     at = {x["id"]: x for x in active}
     new_id = max(x["id"] for x in level) + 1

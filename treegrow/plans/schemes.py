@@ -241,6 +241,8 @@ def run_scheme(frame: DataFrame, schema: TreeSchema, scheme: str, workers: int =
         return run_groups(frame, schema, p, workers, window, trace, scheme == "subtree_groups"), trace
     if scheme == "record_partition":
         p = Params(**{**p.__dict__, "bounds": kernels.range_bounds(frame, schema, max(2, workers))})
+    elif p.bounds is None:
+        p = Params(**{**p.__dict__, "bounds": kernels.range_bounds(frame, schema)})
     return growth.grow(frame, schema, p, Scheduler(schema, p, scheme, workers, window, trace)), trace
 
 
