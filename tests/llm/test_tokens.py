@@ -38,8 +38,7 @@ def test_encode_matches_the_library(spark, sf, docs):
 
 
 def test_caches_turn_over(monkeypatch):
-    monkeypatch.setattr(bpe, "_CHUNKS", 10)
-    monkeypatch.setattr(bpe, "_PRETOKENS", 10)
+    monkeypatch.setattr(bpe, "_UNITS_WITH_TEXTS", 10)
     c = bpe.BpeCodec(PATH)
     texts = [f"word{i} other{i % 7}, again" for i in range(200)]
     for _ in range(2):

@@ -1,7 +1,9 @@
 """BPE encoding and decoding by speculation and verification.
 
-Texts are cut at ASCII white space; the vocabulary never joins across it, so each distinct chunk is
-encoded once and its ids are reused.  For the distinct pretokens of a batch
+Texts are cut into pretokens as arrays over the bytes of a whole batch; the vocabulary never joins across
+them, so each distinct pretoken is encoded once and its ids are reused (words with bytes outside ASCII and
+the Latin letters of two bytes, apostrophes or ``<`` are cut by the library's own rules and kept whole).
+For the distinct new pretokens of a batch
 
 1. an automaton over the vocabulary proposes a leftmost-longest tiling of all of them in one scan;
 2. every adjacent pair of proposed tokens is looked up, as arrays, in a table of compatible pairs (a
@@ -16,11 +18,10 @@ the tokenizers library does by default; a pretoken of any length is merged in n
 
 from __future__ import annotations
 
-import gc
 import hashlib
+import itertools
 import json
 import re
-from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -33,9 +34,20 @@ from treegrow.llm import textkernel as K
 
 END = "</w>"
 _MARK = "\x01"
-_CHUNKS = 200_000  # entries of one generation of a cache; two are kept
-_PRETOKENS = 150_000
+_UNITS = 1_000_000  # entries of the table of known units; texts take more room, so fewer are kept with them
+_UNITS_WITH_TEXTS = 400_000
 _MAX_PAIRS = 1_000_000
+_ODD = np.uint64(0x6A09E667F3BCC909)  # tells whole words from pretokens of the same bytes
+
+# Kinds of bytes: white space, letter, digit, other; odd words are those with a byte of kind ODD_KIND.
+SPACE_KIND, LETTER_KIND, DIGIT_KIND, OTHER_KIND, ODD_KIND = range(5)
+LATIN_LEAD, TIMES, DIVIDED = 0xC3, 0x97, 0xB7  # the two-byte letters from U+00C0 on, and the two signs among them
+_KIND = np.full(256, ODD_KIND, np.uint8)
+_KIND[0x21:0x7F] = OTHER_KIND
+_KIND[[*b"abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"]] = LETTER_KIND
+_KIND[[*b"0123456789"]] = DIGIT_KIND
+_KIND[[*b" \t\n\v\f\r"]] = SPACE_KIND
+_KIND[[*b"'<"]] = ODD_KIND
 
 
 def byte_alphabet() -> list[str]:
@@ -45,21 +57,78 @@ def byte_alphabet() -> list[str]:
     return [chr(b) if b in keep else chr(next(spare)) for b in range(256)]
 
 
-class Generations(dict):
-    """A bounded cache: when it is full it becomes the old generation, from which what is used again returns."""
-
-    def __init__(self, size: int):
-        super().__init__()
-        self.size, self.old = size, {}
+class Units:
+    """What is known of units (pretokens, or whole odd words) by 64-bit key, in arrays.
 
-    def __missing__(self, key):
-        value = self[key] = self.old[key]
-        return value
+    A full table drops the half that was used longest ago.
+    """
 
-    def turn(self) -> None:
-        if len(self) > self.size:
-            self.old = dict(self)
-            self.clear()
+    def __init__(self, size: int, texts: bool):
+        self.size, self.clock, self.n, self.filled = size, 0, 0, 0
+        self.keys, self.place = np.zeros(0, np.uint64), np.zeros(0, np.int32)  # sorted keys and their entries
+        self.start, self.count, self.used = np.zeros(1024, np.int64), np.zeros(1024, np.int32), np.zeros(1024, np.int32)
+        self.ids = np.zeros(4096, np.uint32)
+        self.text = np.empty(1024, object) if texts else None
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The entry of each key, -1 where it is not known; what is found counts as used now."""
+        self.clock += 1
+        if not len(self.keys):
+            return np.full(len(keys), -1, np.int32)
+        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+        found = np.where(self.keys[at] == keys, self.place[at], np.int32(-1))
+        self.used[found[found >= 0]] = self.clock
+        return found
+
+    def _room(self, entries: int, ids: int) -> None:
+        if self.n + entries > len(self.start):
+            more = max(len(self.start), entries)
+            self.start, self.count, self.used = (np.concatenate([x, np.zeros(more, x.dtype)]) for x in (self.start, self.count, self.used))
+            if self.text is not None:
+                self.text = np.concatenate([self.text, np.empty(more, object)])
+        if self.filled + ids > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), ids), np.uint32)])
+
+    def add(self, keys: np.ndarray, found: list[tuple[int, ...]], texts: list[bytes] | None) -> np.ndarray:
+        """New entries, in the order given; their numbers."""
+        count = np.fromiter(map(len, found), np.int32, len(found))
+        total = int(count.sum())
+        self._room(len(found), total)
+        own = slice(self.n, self.n + len(found))
+        self.ids[self.filled : self.filled + total] = np.fromiter(itertools.chain.from_iterable(found), np.uint32, total)
+        self.start[own] = self.filled + np.cumsum(count) - count
+        self.count[own], self.used[own] = count, self.clock
+        if texts is not None:
+            self.text[own] = texts
+        place = np.arange(self.n, self.n + len(found), dtype=np.int32)
+        self.n, self.filled = self.n + len(found), self.filled + total
+        order = np.argsort(keys)
+        both, where = np.concatenate([self.keys, keys[order]]), np.concatenate([self.place, place[order]])
+        order = np.argsort(both, kind="stable")
+        self.keys, self.place = both[order], where[order]
+        return place
+
+    def trim(self) -> None:
+        """Keep the half used last, once there are too many entries."""
+        if self.n <= self.size:
+            return
+        keep = np.zeros(self.n, bool)
+        keep[np.argsort(-self.used[: self.n], kind="stable")[: self.size // 2]] = True
+        number = np.cumsum(keep, dtype=np.int32) - 1
+        stays = keep[self.place]
+        self.keys, self.place = self.keys[stays], number[self.place[stays]]
+        count = self.count[: self.n][keep]
+        self.ids = gathered(self.ids, self.start[: self.n][keep], count)
+        self.start, self.count, self.used = np.cumsum(count, dtype=np.int64) - count, count, self.used[: self.n][keep]
+        if self.text is not None:
+            self.text = self.text[: self.n][keep]
+        self.n, self.filled = len(count), len(self.ids)
+
+
+def gathered(flat: np.ndarray, start: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """The runs ``flat[start : start + count]``, one after the other."""
+    stop = np.cumsum(count, dtype=np.int64)
+    return flat[np.repeat(start - stop + count, count) + np.arange(int(stop[-1]) if len(stop) else 0)]
 
 
 class BpeCodec:
@@ -87,19 +156,19 @@ class BpeCodec:
             self.name[i] = s
         self.name_bytes = [(s or "").encode() for s in self.name]
         self.length = np.zeros(n, np.int64)
-        self._auto = ahocorasick.Automaton()
-        for s, i in self.vocab.items():
+        self._auto = ahocorasick.Automaton() if speculate else None
+        for s, i in self.vocab.items() if speculate else ():
             own = s[: -len(END)] + _MARK if self.suffix and s.endswith(END) and len(s) > len(END) else s
             self.length[i] = len(own)
             self._auto.add_word(own, i)
-        self._auto.make_automaton()
+        if speculate:
+            self._auto.make_automaton()
         alphabet = byte_alphabet()
         self._latin = {c: "".join(alphabet[b] for b in chr(c).encode()) for c in [*range(0x21, 0x7F), *range(0xC0, 0x100)]}
         self._plain = re.compile("[\x21-\x7eÀ-ÿ]+")
         low = "a-zß-öø-ÿ"
         self._cut = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{low}]+|[0-9]|[^\s0-9{low}]+")
-        self._chunks = Generations(_CHUNKS)
-        self._pretokens = Generations(_PRETOKENS)
+        self.units = Units(_UNITS_WITH_TEXTS if texts else _UNITS, texts)
         self._known = np.zeros(0, np.int64)
         self._valid = np.zeros(0, bool)
         self.exact_merges = self.proposals = 0
@@ -161,74 +230,103 @@ class BpeCodec:
         self.exact_merges += int((~fine).sum())
         return [tuple(ids[cuts[n] : cuts[n + 1]]) if ok else self.merge(w) for n, (w, ok) in enumerate(zip(words, fine.tolist()))]
 
-    # -- chunks ----------------------------------------------------------------------------------
-    def _pretokenise(self, chunk: str) -> list[str | int]:
-        if chunk.isascii():
-            if chunk.isalpha():
-                return [chunk.lower() + _MARK]
-            if chunk[-1] in ".,;:" and chunk[:-1].isalpha():
-                return [chunk[:-1].lower() + _MARK, chunk[-1] + _MARK]
-        if self._special_re and "<|" in chunk and self._special_re.search(chunk):
+    # -- words and pretokens ---------------------------------------------------------------------
+    def _pretokenise(self, word: str) -> list[str | int]:
+        """Pretokens of a word, as the library cuts it, and ids of special tokens."""
+        if self._special_re and "<|" in word and self._special_re.search(word):
             out: list[str | int] = []
-            for part in self._special_re.split(chunk):
+            for part in self._special_re.split(word):
                 if part in self.special:
                     out.append(self.special[part])
                 elif part:
                     out += self._pretokenise(part)
             return out
-        if self._plain.fullmatch(chunk):
-            return [p.translate(self._latin) + _MARK for p in self._cut.findall(chunk.lower())]
-        return [p + _MARK for p, _ in self._library.pre_tokenizer.pre_tokenize_str(self._library.normalizer.normalize_str(chunk)) if p]
-
-    def _learn(self, keys: list[int], chunks: list[str]) -> None:
-        self._pretokens.turn()
-        known, old, names, chunk = self._pretokens, self._pretokens.old, self.name_bytes, self._chunks
-        pending: dict[str | int, None] = {}
-        cut = [self._pretokenise(c) for c in chunks]
-        for c in cut:
-            for p in c:
-                if p not in known:
-                    if p in old:
-                        known[p] = old[p]
-                    else:
-                        pending[p] = None
-        words = [p for p in pending if isinstance(p, str)]
+        if self._plain.fullmatch(word):
+            return [p.translate(self._latin) + _MARK for p in self._cut.findall(word.lower())]
+        return [p + _MARK for p, _ in self._library.pre_tokenizer.pre_tokenize_str(self._library.normalizer.normalize_str(word)) if p]
+
+    def _units(self, buf: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Lower-cased bytes, starts and ends of units, which of them are odd words, and each text's first unit."""
+        starts, ends, _ = K.spans(buf, off)
+        low, kind = K.LOWER[buf], _KIND[buf]
+        lead = np.flatnonzero(buf == LATIN_LEAD)
+        trail = buf[lead + 1]
+        upper = (trail < 0x9F) & (trail != TIMES)
+        low[lead[upper] + 1] += 0x20
+        kind[lead] = kind[lead + 1] = np.where((trail == TIMES) | (trail == DIVIDED), OTHER_KIND, LETTER_KIND)
+        odd = np.unique(np.searchsorted(starts, np.flatnonzero(kind == ODD_KIND), "right") - 1)
+        for lo, hi in zip(starts[odd].tolist(), ends[odd].tolist()):
+            kind[lo:hi] = LETTER_KIND
+            low[lo:hi] = buf[lo:hi]
+        first = np.zeros(len(buf) + 1, bool)
+        first[1:-1] = kind[1:] != kind[:-1]
+        first[:-1] |= kind == DIGIT_KIND
+        first[:-1] &= kind != SPACE_KIND
+        first[starts] = True
+        last = first.copy()
+        last[ends] = True
+        # A unit ends where the next one starts or where its word ends.
+        begin = np.flatnonzero(first[:-1])
+        last[begin[:1]] = False
+        stop = np.flatnonzero(last)
+        stop = stop[np.searchsorted(stop, begin, "right")] if len(begin) else stop[:0]
+        strange = np.zeros(len(begin), bool)
+        strange[np.searchsorted(begin, starts[odd])] = True
+        return low, begin, stop, strange, np.searchsorted(begin, off, "left")
+
+    def _learn(self, keys: np.ndarray, spans: list[tuple[int, int]], strange: list[bool], low: np.ndarray) -> np.ndarray:
+        """Encode new units: the entries they get."""
+        whole, latin = low.tobytes(), self._latin
+        units: list[list[str | int]] = []
+        for (lo, hi), odd in zip(spans, strange):
+            text = whole[lo:hi].decode("utf-8", "replace")
+            units.append(self._pretokenise(text) if odd else [(text if text.isascii() else text.translate(latin)) + _MARK])
+        words = list(dict.fromkeys(p for own in units for p in own if isinstance(p, str)))
         found = dict(zip(words, self.encode_pretokens(words)))
-        for p in pending:
-            ids = found[p] if isinstance(p, str) else (p,)
-            known[p] = (array("I", ids).tobytes(), b" ".join([names[i] for i in ids]) if self.texts else b"", len(ids))
-        for key, c in zip(keys, cut):
-            if len(c) == 1:
-                chunk[key] = known[c[0]]
-            else:
-                got = [known[p] for p in c]
-                chunk[key] = (b"".join([g[0] for g in got]), b" ".join([g[1] for g in got if g[1]]) if self.texts else b"", sum([g[2] for g in got]))
+        ids = [found[own[0]] if len(own) == 1 and isinstance(own[0], str) else tuple(i for p in own for i in (found[p] if isinstance(p, str) else (p,))) for own in units]
+        names = self.name_bytes
+        return self.units.add(keys, ids, [b" ".join([names[i] for i in own]) for own in ids] if self.texts else None)
+
+    def slices(self, texts: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """For runs of whole texts: the entry of every unit that has tokens, and each text's first such unit."""
+        for _, part in K.slices(texts):
+            self.units.trim()
+            low, begin, stop, strange, first = self._units(*K.raw(part))
+            keys = K.span_hashes(low, begin, stop, lower=False)
+            keys[strange] ^= _ODD
+            keys, at, back = np.unique(keys, return_index=True, return_inverse=True)
+            entry = self.units.find(keys)
+            new = np.flatnonzero(entry < 0)
+            if len(new):
+                at = at[new]
+                entry[new] = self._learn(keys[new], list(zip(begin[at].tolist(), stop[at].tolist())), strange[at].tolist(), low)
+            own = entry[back]
+            some = self.units.count[own] > 0
+            if not some.all():
+                first = np.concatenate([[0], np.cumsum(some)])[first]
+                own = own[some]
+            yield own, first
+
+    def counts(self, texts: pa.Array) -> np.ndarray:
+        """Number of ids of each text."""
+        out = [np.zeros(0, np.int64)]
+        for own, first in self.slices(texts):
+            total = np.concatenate([[0], np.cumsum(self.units.count[own], dtype=np.int64)])
+            out.append(np.diff(total[first]))
+        return np.concatenate(out)
 
     def encode(self, texts: pa.Array) -> Iterator[tuple[bytes, int, bytes | None]]:
         """Per text: ids as little-endian unsigned 32-bit integers, their number, and the decoded text in UTF-8.
 
         The file has no decoder, so decoding joins the names of the tokens by a blank.
         """
-        for _, part in K.slices(texts):
-            buf, off = K.raw(part)
-            starts, ends, first = K.spans(buf, off)
-            keys, at, back = np.unique(K.span_hashes(buf, starts, ends, lower=False), return_index=True, return_inverse=True)
-            self._chunks.turn()
-            known, old = self._chunks, self._chunks.old
-            keys = keys.tolist()
-            new = [n for n, k in enumerate(keys) if k not in known and k not in old]
-            if new:
-                whole = buf.tobytes()
-                spans = zip(starts[at[new]].tolist(), ends[at[new]].tolist())
-                self._learn([keys[n] for n in new], [whole[i:j].decode("utf-8", "replace") for i, j in spans])
-            got = [known[k] for k in keys]
-            ids, text = [g[0] for g in got], [g[1] for g in got]
-            count = np.fromiter((g[2] for g in got), np.int64, len(got))
-            total = np.concatenate([[0], np.cumsum(count[back])])[first]
-            seq = back.tolist()
+        for own, first in self.slices(texts):
+            count = self.units.count[own]
+            flat = gathered(self.units.ids, self.units.start[own], count).astype("<u4", copy=False)
+            at = np.concatenate([[0], np.cumsum(count, dtype=np.int64)])[first].tolist()
+            names = self.units.text[own].tolist() if self.texts else None
             for n, (lo, hi) in enumerate(zip(first[:-1].tolist(), first[1:].tolist())):
-                own = seq[lo:hi]
-                yield b"".join([ids[w] for w in own]), int(total[n + 1] - total[n]), b" ".join([t for w in own if (t := text[w])]) if self.texts else None
+                yield flat[at[n] : at[n + 1]].tobytes(), at[n + 1] - at[n], b" ".join(names[lo:hi]) if self.texts else None
 
     def decode(self, ids: np.ndarray) -> bytes:
         """The names of the tokens, joined by blanks."""
@@ -238,11 +336,10 @@ class BpeCodec:
 
 @lru_cache(maxsize=2)
 def codec(path: str, texts: bool = True) -> BpeCodec:
-    """One codec per worker process and file; its caches hold no cycles, so the cycle collector only costs time.
+    """One codec per worker process and file.
 
     Without texts, for callers that only need ids or counts, every new pretoken is merged exactly.
     """
-    gc.disable()
     return BpeCodec(path, texts, speculate=texts)
 
 

@@ -38,7 +38,7 @@ def token_counts(docs: DataFrame, tokenizers: dict[str, str | None]) -> DataFram
                     for _, part in K.slices(text):
                         n += (lambda f: (f[1:] - f[:-1]).tolist())(K.spans(*K.raw(part))[2])
                 else:
-                    n = [r[1] for r in codec(path, texts=False).encode(text)]
+                    n = codec(path, texts=False).counts(text)
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array([name] * b.num_rows), pa.array(n, pa.int64())], ["doc_id", "source", "lang", "tokenizer", "n_tokens"])
 
     return docs.select("doc_id", "source", "lang", "text").mapInArrow(run, "doc_id long, source string, lang string, tokenizer string, n_tokens long")
