@@ -9,15 +9,17 @@ A document's set is that of its distinct five-word shingles.  Documents of equal
   puts frequent shingles last; their document frequencies are counted exactly, over all documents.
 * The boundary is the one of least cost: keys enumerated against list entries scanned.
 
-Lists are not expanded into all pairs.  Each member is first checked against the least member of its
-list; what is linked is merged, and only lists that still hold several components are compared further,
-across components.  Members already in one component need no pair; all others get theirs, so no
-component is missed.  Candidates pass exact bounds (sizes; parity bitmaps, whose Hamming distance is at
-most the symmetric difference) inside the join, then an exact intersection.
-
-Defined results: null, empty and blank texts have an empty set and no links; rows of equal text share a
-component; a null doc_id is its own row with a null component unless it equals another; equal doc_ids
-are one document to the links; extra columns are ignored; an empty table gives no rows.
+Lists of the same members (the shingles of one passage, say) are one list with a weight, so that a pair
+that shares a passage meets once.  Lists are not expanded into all pairs.  Each member is first checked
+against one head of its list; what is linked is merged, and only lists that still hold several components
+are compared further, across components.  Members already in one component need no pair; all others get
+theirs, so no component is missed.  Candidates pass exact bounds (sizes; parity bitmaps, whose Hamming
+distance is at most the symmetric difference) inside the join, then an exact intersection.
+
+Shingles are told apart by 64-bit hashes.  Defined results: null, empty and blank texts have an empty set
+and no links; rows of equal text share a component; a null doc_id is its own row with a null component
+unless it equals another; rows that repeat a doc_id are documents of their own, each with the least doc_id
+that its own text reaches; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -42,8 +44,10 @@ FREQUENT = 1_000_000  # shingles it holds at most
 LEAST_CLASS = 4  # a shingle is frequent from 2^4 documents on, or more if the table would overflow
 BUFFER = 2_000_000
 BITMAP_WORDS = 8
-SMALL = 12  # largest set size for which subsets may be enumerated
-SLOT_BITS = 22
+FIRST_LISTS = 16
+SMALL = 20  # a larger set would enumerate tens of thousands of subsets, so the cost never chooses it
+MOST_SLOT_BITS = 26  # of the map of wanted documents: 8 MB at most
+RANGE_BYTES = 1 << 21  # of input whose shingles meet in one range
 
 _RANGE_SCHEMA = "bucket int, kind int, a binary, b binary, c binary"
 
@@ -91,8 +95,10 @@ def _parity(own: np.ndarray) -> bytes:
     return np.packbits(bit.astype(np.uint8)).tobytes()
 
 
-def _log_ranges(n: int) -> int:
-    return max(6, min(24, (4 * n - 1).bit_length()))
+def _log_ranges(docs: DataFrame) -> int:
+    """Binary logarithm of the number of hash ranges: by the size of the input, and enough for all tasks."""
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(6, min(24, (max(4 * width(docs.sparkSession), min(size, 1 << 60) // RANGE_BYTES) - 1).bit_length()))
 
 
 def _keys(h: np.ndarray, r: int) -> tuple[np.ndarray, np.ndarray]:
@@ -285,15 +291,18 @@ def _near(a: str, b: str):
 
 def _digests(docs: DataFrame, wanted: DataFrame, digest) -> DataFrame:
     """node, own: ``digest`` of the shingle sets of the wanted documents (and of few others that share a slot)."""
-    slot = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << SLOT_BITS)).cast("int")
-    hits = np.zeros(1 << SLOT_BITS, bool)
-    hits[wanted.select(slot.alias("s")).distinct().toArrow()["s"].to_numpy()] = True  # 2^SLOT_BITS rows at most
-    sent = docs.sparkSession.sparkContext.broadcast(np.packbits(hits))
+    bits = max(16, min(MOST_SLOT_BITS, (16 * wanted.count()).bit_length()))
+    slot = F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << bits)).cast("int")
+    words = wanted.select(slot.alias("s")).groupBy(F.shiftright("s", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, s & 63)")).alias("bits")).toArrow()
+    hits = np.zeros(1 << bits - 6, np.int64)
+    hits[words["word"].to_numpy()] = words["bits"].to_numpy()  # 2^(MOST_SLOT_BITS - 6) rows at most
+    sent = docs.sparkSession.sparkContext.broadcast(hits)
 
     def scan(batches):
-        bits = np.unpackbits(sent.value).view(bool)
+        known = sent.value
         for b in batches:
-            own = b.filter(pa.array(bits[b.column(0).to_numpy()]))
+            at = b.column(0).to_numpy()
+            own = b.filter(pa.array((known[at >> 6] >> (at & 63) & 1).astype(bool)))
             for _, part in K.slices(own.column(1), 1 << 20):
                 sets = list(K.shingle_sets(part))
                 yield pa.RecordBatch.from_arrays([pa.array([_node(s) for s in sets], pa.int64()), pa.array([digest(s) for s in sets], pa.binary())], ["node", "own"])
@@ -301,15 +310,9 @@ def _digests(docs: DataFrame, wanted: DataFrame, digest) -> DataFrame:
     return docs.where(F.col("doc_id").isNotNull()).select(slot.alias("s"), "text").mapInArrow(scan, "node long, own binary")
 
 
-def _packed(own: np.ndarray) -> bytes:
-    """The upper 48 bits of sorted hashes."""
-    return (own >> np.uint64(16)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
-
-
-def _unpacked(own: bytes) -> np.ndarray:
-    raw = np.zeros((len(own) // 6, 8), np.uint8)
-    raw[:, :6] = np.frombuffer(own, np.uint8).reshape(-1, 6)
-    return raw.view("<u8").ravel()
+def _whole(own: np.ndarray) -> bytes:
+    """All hashes, sorted."""
+    return own.astype("<u8", copy=False).tobytes()
 
 
 def _wide_parity(own: np.ndarray) -> bytes:
@@ -326,7 +329,7 @@ def _may_link(x: bytes, y: bytes) -> bool:
 
 
 def _links(x: bytes, y: bytes) -> bool:
-    a, b = sorted((_unpacked(x), _unpacked(y)), key=len)
+    a, b = sorted((np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")), key=len)
     both = int((b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a).sum())
     return DEN * both >= NUM * (len(a) + len(b) - both)
 
@@ -343,11 +346,19 @@ def _held(pairs: DataFrame, digests: DataFrame, test) -> DataFrame:
     return cut(pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct())
 
 
+def _merged(lists: DataFrame) -> DataFrame:
+    """token, node, weight: of the lists of the same members one stays, with their number."""
+    marks = [F.sum(F.xxhash64("node", F.lit(k)).cast("decimal(38,0)")).alias(f"m{k}") for k in range(2)]
+    one = lists.groupBy("token").agg(F.count("*").alias("size"), *marks).where("size > 1")
+    first = one.groupBy("size", "m0", "m1").agg(F.min("token").alias("token"), F.count("*").alias("weight")).select("token", "weight")
+    return lists.join(first, "token")
+
+
 def _pairs_of(lists: DataFrame, pick: str, bits: DataFrame, seen: DataFrame | None) -> DataFrame:
     """Each member with one head: of the lists' members of least ``pick`` in other components, the one it shares
     most lists with among those within the exact bounds."""
     heads = lists.groupBy("token").agg(F.min_by(F.struct("node", "component"), pick).alias("head"), F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y")
-    met = lists.join(heads, "token").where("component <> head.component").groupBy(F.col("node").alias("a"), F.col("head.node").alias("b")).agg(F.count("*").alias("met"))
+    met = lists.join(heads, "token").where("component <> head.component").groupBy(F.col("node").alias("a"), F.col("head.node").alias("b")).agg(F.sum("weight").alias("met"))
     if seen is not None:
         met = met.join(seen, ["a", "b"], "left_anti")
     both = met.join(bits.alias("p"), F.col("a") == F.col("p.node")).join(bits.alias("q"), F.col("b") == F.col("q.node"))
@@ -357,7 +368,7 @@ def _pairs_of(lists: DataFrame, pick: str, bits: DataFrame, seen: DataFrame | No
 def _linked(pairs: DataFrame, docs: DataFrame, node: DataFrame, coarse: bool = False) -> DataFrame:
     """The pairs that reach the threshold; only the documents of these pairs are read into sets."""
     pairs = cut(pairs)
-    for digest, test in (((_wide_parity, _may_link),) if coarse else ()) + ((_packed, _links),):
+    for digest, test in (((_wide_parity, _may_link),) if coarse else ()) + ((_whole, _links),):
         if pairs.isEmpty():
             return pairs
         ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
@@ -368,7 +379,7 @@ def _linked(pairs: DataFrame, docs: DataFrame, node: DataFrame, coarse: bool = F
 
 def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of ``docs``."""
-    r = _log_ranges(width(docs.sparkSession))
+    r = _log_ranges(docs)
     stats = cut(_statistics(docs, r))
     own = cut(_documents(stats))
     small = sum((np.frombuffer(x["a"], np.int64) for x in stats.where("kind = 2").select("a").collect()), np.zeros(SMALL + 1, np.int64))
@@ -377,7 +388,7 @@ def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
     words = [f"w{k}" for k in range(BITMAP_WORDS)]
     node = own.where("n > 0").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), *(F.first(w).alias(w) for w in words))
     bits = node.drop("doc_id")
-    lists = cut(_postings(docs, _frequent_table(stats), boundary, r))
+    lists = cut(_merged(_postings(docs, _frequent_table(stats), boundary, r)))
 
     placed, links, found, tried = lists.withColumn("component", F.col("node")), None, None, None
     for k in range(rounds):  # hook members on one head a list, another head each round
@@ -391,8 +402,12 @@ def near_duplicates(docs: DataFrame, rounds: int = 2) -> DataFrame:
         placed = cut(lists.join(found, "node", "left").withColumn("component", F.coalesce("component", "node")))
 
     mixed = placed.groupBy("token").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("token")
-    rest = placed.join(mixed, "token", "left_semi").join(bits, "node")
-    across = rest.alias("a").join(rest.alias("b"), (F.col("a.token") == F.col("b.token")) & (F.col("a.component") < F.col("b.component")) & _near("a", "b"))
+    rest = placed.join(mixed, "token", "left_semi")
+    first = rest.groupBy("node").agg(F.slice(F.sort_array(F.collect_list("token")), 1, FIRST_LISTS).alias("first"))  # a node's lists are fewer than its shingles
+    rest = rest.join(first, "node").join(bits, "node")
+    once = F.array_min(F.array_intersect("a.first", "b.first"))  # a pair is not made again in a list after the first that it is known to share
+    unlike = (F.col("a.token") == F.col("b.token")) & (F.col("a.component") < F.col("b.component")) & _near("a", "b")
+    across = rest.alias("a").join(rest.alias("b"), unlike & (F.coalesce(once, F.col("a.token")) >= F.col("a.token")))
     pairs = across.select(F.col("a.node").alias("a"), F.col("b.node").alias("b")).distinct()
     pairs = pairs.join(tried, ["a", "b"], "left_anti").join(tried.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti")
     more = _linked(pairs, docs, node, coarse=True)
