@@ -74,8 +74,8 @@ def test_line_similarity_over_characters(spark):
     many = " ".join(f"some{c}thing" for c in "abcdefghijklmno")
     rows = [(1, nine), (2, nine.replace("crossed", "crissed")), (3, many), (4, many.replace("somebthing", "somebthung").replace("someething", "somexthing")), (5, nine.replace("travellers crossed", "cats saw"))]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    known = lines.split_lines(df).select(F.xxhash64("norm").alias("h"), F.struct("doc_id", "line_no").alias("first")).cache()
-    at = {r["first"]["doc_id"]: r["h"] for r in known.collect()}
+    known = lines.split_lines(df).select("doc_id", "row", "line_no", F.xxhash64("norm").alias("h")).cache()
+    at = {r["doc_id"]: r["h"] for r in known.collect()}
     pairs = spark.createDataFrame([(at[1], at[2]), (at[3], at[4]), (at[1], at[5])], "a long, b long")
     assert {tuple(r) for r in lines._similar(pairs, known, df).collect()} == {(at[1], at[2]), (at[3], at[4])}
 

@@ -49,6 +49,13 @@ def stage_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def written(df: DataFrame, name: str) -> DataFrame:
+    """``df`` as a Parquet table in the shared folder: wide rows that are read again by a few of their columns."""
+    path = stage_path(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.parquet(path)
+
+
 def width(spark: SparkSession) -> int:
     """Shuffle width of the session, read at call time."""
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
