@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import itertools
 import random
 import re
 
@@ -173,6 +174,34 @@ def test_grammar():
     assert toxicity.compose("T-") == [] and toxicity.compose("TG") == [(0, "Tg")] and toxicity.compose("N----I") == [(5, "I")]
 
 
+def clause_by_hand(clause):
+    """The patterns by the rules themselves, one position at a time."""
+    out = []
+    for i, c in enumerate(clause):
+        if c == "I" or (c == "T" and "G" in clause):
+            out.append((i, c + "g" * ("G" in clause) + "n" * ("N" in clause[max(0, i - 3) : i]) + "r" * ("R" in clause[:i])))
+    return out
+
+
+def test_composed_transducers_by_force():
+    for size in range(7):
+        for clause in itertools.product("-GNRIT", repeat=size):
+            assert toxicity.compose("".join(clause)) == clause_by_hand("".join(clause)), clause
+
+
+def auc(rows):
+    """Share of (toxic, clean) pairs that the score orders right."""
+    toxic, clean = ([s for s, y in rows if y == k] for k in (1, 0))
+    return sum((a > b) + 0.5 * (a == b) for a in toxic for b in clean) / (len(toxic) * len(clean))
+
+
+def test_toxicity_held_out(spark):
+    sf = "/root/testdata/sf0.1"
+    df, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    got = toxicity.score(df, toxicity.fit(df, labels)).join(labels, "doc_id").where("held_out and toxic is not null").select("score", "toxic").collect()
+    assert len(got) > 300 and auc([tuple(r) for r in got]) > 0.9  # 0.94 when written, of 97 toxic rows
+
+
 def test_toxicity(spark, sf, docs, none):
     words = [f"plain{i}" for i in range(300)]
     rows, marks = [], []

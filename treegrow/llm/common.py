@@ -34,14 +34,14 @@ def cut(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared folder and forget its lineage.
 
     A lost executor then costs a re-read of its part, not a recomputation.  The files go when the
-    driver drops its last reference (spark.cleaner.referenceTracking.cleanCheckpoints).  The shuffle files
-    behind the old lineage go as soon as the driver collects its garbage, so it is asked to.
+    driver drops its last reference (spark.cleaner.referenceTracking.cleanCheckpoints).  Shuffle files go
+    when the driver collects the plans that made them, so those of earlier steps are collected before more
+    are written.
     """
     shared_dir(df.sparkSession)
-    out = df.checkpoint(eager=True)
     gc.collect()
     df.sparkSession._jvm.System.gc()
-    return out
+    return df.checkpoint(eager=True)
 
 
 def stage_path(spark: SparkSession, name: str) -> str:

@@ -8,11 +8,12 @@ widely copied example, the others are owner-specific and look live.
 Positions come from the gaps between matches: the pattern `\\G(.*?)(match)` is applied until it fails, so
 lengths of gaps and matches add up to code-point offsets, and a text is read once.
 
-Kinds: assign, access and hex are the base; pem (private key headers) and jwt are added by the method.
+Kinds: assign, access and hex are the base; pem (private keys, from the header to the end line where there is
+one) and jwt are added by the method.
 
 Defined results: null text counts as empty, which has no spans; equal values in one document are spans
 each but one repository; a null source is an owner of its own; rows that repeat a doc_id share its
-ownership counts; an empty table gives no rows.
+ownership counts, and each is masked by its own values, without a doc_id too; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ PATTERNS = (
     ("assign", ASSIGN, 6),
     ("access", r"AKIA[A-Z0-9]+", 20),
     ("hex", r"[0-9a-f]{24,}", 24),
-    ("pem", r"-----BEGIN[A-Z ]*PRIVATE KEY-----", 1),
+    ("pem", r"-----BEGIN[A-Z ]*PRIVATE KEY-----(?:.*?-----END[A-Z ]*PRIVATE KEY-----)?", 1),
     ("jwt", r"eyJ[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+", 1),
 )
 BASE = ("assign", "access", "hex")
@@ -54,14 +55,14 @@ def _found(text: Column, order: int) -> Column:
     zero = F.struct(F.lit(0).alias("at"), F.array().cast(_SPAN).alias("out"))
     spans = F.aggregate(parts, zero, step, lambda acc: acc["out"])
     kept = F.filter(spans, lambda s: F.length(s["value"]) >= least)
-    return F.when(text.rlike(pattern), kept).otherwise(F.array().cast(_SPAN))
+    return F.when(text.rlike("(?s)" + pattern), kept).otherwise(F.array().cast(_SPAN))
 
 
 def candidates(docs: DataFrame) -> DataFrame:
-    """doc_id, source, spans: every candidate of every text, by start, then kind."""
+    """doc_id, source, row (key of the doc_id and text), spans: every candidate of every text, by start, then kind."""
     text = F.coalesce(F.col("text"), F.lit(""))
     spans = F.array_sort(F.concat(*(_found(text, k) for k in range(len(PATTERNS)))))
-    return docs.select("doc_id", "source", spans.alias("spans"))
+    return docs.select("doc_id", "source", F.xxhash64("doc_id", "text").alias("row"), spans.alias("spans"))
 
 
 def listed(spans: Column) -> Column:
@@ -77,12 +78,12 @@ def ownership(found: DataFrame) -> DataFrame:
     return by_owner.groupBy("value_hash").agg(F.sum("n").alias("repositories"), F.count("*").alias("owners"))
 
 
-def judged(found: DataFrame, wide: int = WIDE) -> DataFrame:
-    """doc_id, n_live, n_copied, live (the distinct owner-specific values) of documents with candidates."""
-    spans = found.where(F.size("spans") > 0).select("doc_id", F.explode("spans").alias("s")).select("doc_id", "s.kind", "s.value", F.sha2("s.value", 256).alias("value_hash"))
+def judged(found: DataFrame, wide: int = WIDE, by: str = "doc_id") -> DataFrame:
+    """``by``, n_live, n_copied, live (the distinct owner-specific values) of documents with candidates."""
+    spans = found.where(F.size("spans") > 0).select(by, F.explode("spans").alias("s")).select(by, "s.kind", "s.value", F.sha2("s.value", 256).alias("value_hash"))
     owners = ownership(found)
     joined = spans.join(owners, "value_hash", "left").withColumn("live", F.coalesce(F.col("owners") < wide, F.lit(True)))
-    return joined.groupBy("doc_id").agg(
+    return joined.groupBy(by).agg(
         F.sum(F.col("live").cast("long")).alias("n_live"),
         F.sum((~F.col("live")).cast("long")).alias("n_copied"),
         F.collect_set(F.when(F.col("live"), F.col("value"))).alias("live"),  # one document's own values
@@ -105,14 +106,14 @@ def scan(docs: DataFrame) -> DataFrame:
 
 def redact(docs: DataFrame) -> DataFrame:
     """The documents, all columns, with every owner-specific value replaced by MASK; n_chars follows the text."""
-    live = judged(cut(candidates(docs))).where("n_live > 0").select("doc_id", F.col("live").alias("_live"))
-    joined = docs.join(live, "doc_id", "left")
-    longest = F.array_sort("_live", lambda x, y: F.length(y) - F.length(x))
-    text = F.when(F.col("_live").isNull(), F.col("text")).otherwise(F.aggregate(longest, F.col("text"), lambda t, v: F.replace(t, v, F.lit(MASK))))
-    out = joined.withColumn("text", text)
+    live = judged(cut(candidates(docs)), by="row").where("n_live > 0").select("row", "live")
+    joined = docs.alias("d").join(live.alias("s"), F.xxhash64("d.doc_id", "d.text") == F.col("s.row"), "left")
+    longest = F.array_sort("s.live", lambda x, y: F.length(y) - F.length(x))
+    text = F.when(F.col("s.live").isNull(), F.col("d.text")).otherwise(F.aggregate(longest, F.col("d.text"), lambda t, v: F.replace(t, v, F.lit(MASK))))
+    columns = {c: F.col(f"d.`{c}`") for c in docs.columns} | {"text": text}
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("_live").isNull(), F.col("n_chars")).otherwise(F.length("text").cast(dict(docs.dtypes)["n_chars"])))
-    return out.select(docs.columns)
+        columns["n_chars"] = F.when(F.col("s.live").isNull(), F.col("d.n_chars")).otherwise(F.length(text).cast(dict(docs.dtypes)["n_chars"]))
+    return joined.select(*(x.alias(c) for c, x in columns.items()))
 
 
 def oracle(wide: int = WIDE) -> str:

@@ -1,9 +1,10 @@
 """Toxicity by a weighted finite-state pattern grammar.
 
 Words are mapped to symbols: insult stems (learned: prefixes or whole words that occur almost only in
-toxic documents), threat verbs, targets, negations, reporting verbs, clause ends.  Composed transducers
-read the symbols of a clause and emit, for each insult or threat, the pattern it stands in: is a person
-addressed, is it negated, is it reported speech.  Each pattern has a weight learned from the labels, so
+toxic documents), threat verbs, targets, negations, reporting verbs, clause ends.  Transducers for negation,
+reported speech and targets are composed into one machine that reads the symbols of a clause, and a last one
+reads its output backwards for targets that follow; what they write is, for each insult or threat, the
+pattern it stands in: is a person addressed, is it negated, is it reported speech.  Each pattern has a weight learned from the labels, so
 what counts is the matched clause, not the word alone; a document's score is the noisy-or of its clauses.
 A threat's weight is learned for its verb and pattern, from documents without an insult (so that a verb that
 is a plain word of another language, as "die", weighs little); each counts once a document, by what it adds
@@ -30,10 +31,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treegrow.llm import textkernel as K
+from treegrow.llm.transducers import Transducer, composed
 
 FIT_ROWS = 20_000
 PREFIXES = (4, 5, 6)
-STEMS = 20_000
+LEAST_DOCUMENTS = 3
 FOLDS = 5
 THREAT_PRIOR = 0.6
 
@@ -60,23 +62,35 @@ def _symbols() -> dict[bytes, str]:
 SYMBOLS = _symbols()
 
 
+def _machines() -> tuple[Transducer, Transducer]:
+    """Forwards: negation, then reported speech, then targets seen before; backwards: targets that follow.
+
+    An insult (I) or threat (T) is written with the marks n, r and g that hold where it stands.  A threat
+    without a target on either side is written as any other word.
+    """
+    marked = [c + "n" * n + "r" * r for c in "IT" for n in (0, 1) for r in (0, 1)]
+    # Negation holds for the three words after it: the state is the number of words that are left.
+    negation = {(k, x): (max(0, k - 1), x + "n" if k and x in "IT" else x) for k in range(4) for x in "-GNRIT"}
+    negation |= {(k, "N"): (3, "N") for k in range(4)}
+    reported = {(0, "R"): (1, "R")} | {(1, x): (1, x + "r") for x in marked if not x.endswith("r")}
+    before = {(0, "G"): (1, "G")} | {(1, x): (1, x + "g") for x in marked}
+    after = dict(before) | {(0, x): (0, "-") for x in marked if x[0] == "T"} | {(1, x + "g"): (1, x + "g") for x in marked}
+    symbols = "-GNRIT"
+    forwards = composed(composed(Transducer(negation), Transducer(reported), symbols), Transducer(before), symbols)
+    return forwards, Transducer(after, backwards=True)
+
+
+_FORWARDS, _BACKWARDS = _machines()
+
+
 def compose(clause: str) -> list[tuple[int, str]]:
-    """Run the transducers over the symbols of one clause: (position, pattern) of each insult or threat.
+    """Run the composed transducers over the symbols of one clause: (position, pattern) of each insult or threat.
 
     Negation holds for the three words after it; reported speech until the clause ends; a target counts
     anywhere in the clause.  A threat without a target is no match.
     """
-    target = "G" in clause
-    negated, reported, out = 0, False, []
-    for i, c in enumerate(clause):
-        if c == "N":
-            negated = 4
-        elif c == "R":
-            reported = True
-        elif c == "I" or (c == "T" and target):
-            out.append((i, c + "g" * target + "n" * (negated > 0) + "r" * reported))
-        negated -= negated > 0
-    return out
+    written = _BACKWARDS.run(_FORWARDS.run(clause))
+    return [(i, x[0] + "".join(m for m in "gnr" if m in x[1:])) for i, x in enumerate(written) if x[0] in "IT"]
 
 
 @dataclass
@@ -214,9 +228,11 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Grammar:
                 yield pa.RecordBatch.from_arrays([_signed(f), _signed(np.full(len(f), sign))], ["feature", "signature"])
 
     counted = sample.where("toxic = 1").select("text").mapInArrow(toxic_features, "feature long, signature long").groupBy("feature").agg(F.count_distinct("signature").alias("a"))
-    rank = counted.where("a >= 3").orderBy(F.desc("a"), "feature").limit(STEMS).collect()
-    stems = np.array(sorted(np.int64(r["feature"]).view(np.uint64) for r in rank), np.uint64)
-    toxic = {int(np.int64(r["feature"]).view(np.uint64)): r["a"] for r in rank}
+    # Every feature of enough toxic documents is weighed; their number is bounded by that of the sampled rows.
+    rank = counted.where(F.col("a") >= LEAST_DOCUMENTS).toArrow()
+    found = rank["feature"].to_numpy().view(np.uint64)
+    stems = np.sort(found)
+    toxic = dict(zip(found.tolist(), rank["a"].to_pylist()))
     sent = spark.sparkContext.broadcast(stems)
 
     def clean_features(batches):
@@ -227,7 +243,7 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> Grammar:
                 yield pa.RecordBatch.from_arrays([_signed(f), _signed(np.full(len(f), sign))], ["feature", "signature"])
 
     counted = sample.where("toxic = 0").select("text").mapInArrow(clean_features, "feature long, signature long").groupBy("feature").agg(F.count_distinct("signature").alias("b"))
-    clean = {int(np.int64(r["feature"]).view(np.uint64)): r["b"] for r in counted.collect()}  # STEMS rows at most
+    clean = {int(np.int64(r["feature"]).view(np.uint64)): r["b"] for r in counted.collect()}  # no more rows than stems
     share = {s: (toxic[s] - 0.4) / (toxic[s] + 2 * clean.get(s, 0)) for s in toxic}
     chosen = sorted(s for s, p in share.items() if p >= 0.9)
     g = Grammar(np.array(chosen, np.uint64), np.array([min(0.995, share[s]) for s in chosen]), fitted=True)
