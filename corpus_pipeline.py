@@ -26,8 +26,11 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    gone = jaccard.near_duplicates(docs).where("component_id < doc_id").select("doc_id")
-    return docs.select(DOCUMENT_COLUMNS).join(gone, "doc_id", "left_anti").select(DOCUMENT_COLUMNS)
+    """Rows are told apart by doc_id and text; of a group the row of least doc_id (null first) stays, once."""
+    own = docs.select(*DOCUMENT_COLUMNS, F.xxhash64("doc_id", "text").alias("row"))
+    groups = jaccard.near_duplicates(own.select(F.col("row").alias("doc_id"), "text")).select(F.col("doc_id").alias("row"), "component_id").distinct()
+    first = own.select("doc_id", "row").join(groups, "row").groupBy("component_id").agg(F.min(F.struct("doc_id", "row")).alias("kept"))
+    return own.join(first.select("kept.row"), "row", "left_semi").dropDuplicates(["row"]).select(DOCUMENT_COLUMNS)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
