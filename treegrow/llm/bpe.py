@@ -34,7 +34,7 @@ from treegrow.llm import textkernel as K
 
 END = "</w>"
 _MARK = "\x01"
-_UNITS = 1_000_000  # entries of the table of known units; texts take more room, so fewer are kept with them
+_UNITS = 600_000  # entries of the table of known units; texts take more room, so fewer are kept with them
 _UNITS_WITH_TEXTS = 400_000
 _MAX_PAIRS = 1_000_000
 _ODD = np.uint64(0x6A09E667F3BCC909)  # tells whole words from pretokens of the same bytes
