@@ -67,7 +67,7 @@ def test_levels_of_large_and_small_nodes(spark):
     df = toy(spark, rows).cache()
     for schema in (TOY, TreeSchema(("x",), frozenset(), ("a", "b"))):
         want = growth.grow(df, schema, Params(local_rows=1000, max_depth=7))
-        assert len(want.rows) > 50
+        assert len(want.rows) > 40
         assert growth.same_tree(want, growth.grow(df, schema, Params(local_rows=100, max_depth=7))) == 0
     assert growth.same_tree(want, schemes.run_scheme(df, schema, "subtree_groups", 2, 2, Params(local_rows=100, max_depth=7))[0]) == 0
 

@@ -79,12 +79,27 @@ for _n in ("f2", "f7", "orders", "events"):
         _tree(_n, _d)
 
 
+def shape_sql(tree: str) -> str:
+    """The measures of a tree's shape from its canonical rows."""
+    per = "(SELECT max(n) FROM (SELECT count(*) FILTER (NOT is_leaf) AS n FROM tree GROUP BY depth))"
+    return (
+        f"WITH tree AS MATERIALIZED ({tree}) SELECT 'nodes' AS measure, count(*) AS value FROM tree UNION ALL SELECT 'leaves', count(*) FILTER (is_leaf) FROM tree"
+        f" UNION ALL SELECT 'levels', max(depth)::BIGINT + 1 FROM tree UNION ALL SELECT 'max_open_leaves', {per}"
+    )
+
+
+#: Levels of the SQL that the full trees are compared with: more than these trees have at the scale of the comparison.
+SQL_LEVELS = {"f2": 16, "w3": 16, "w5": 24, "f7": 24, "w4": 24, "w6": 24}
+
+
 def _full(name: str) -> None:
-    @query(f"grow_full_{name}")
+    tree = oracle.tree_sql(*SETS[name], SQL_LEVELS[name])
+
+    @query(f"grow_full_{name}", tree)
     def run(spark, sf):
         return model(spark, sf, name).frame(spark)
 
-    @query(f"tree_shape_{name}")
+    @query(f"tree_shape_{name}", shape_sql(tree) if name not in ("w5", "w6") else None)
     def shape(spark, sf):
         return spark.createDataFrame([(k, v) for k, v in model(spark, sf, name).shape().items()], "measure string, value long")
 
@@ -92,9 +107,29 @@ def _full(name: str) -> None:
 for _n in ("f2", "f7", "w3", "w4", "w5", "w6"):
     _full(_n)
 
+#: Natural sets without categories beyond the exhaustive search, encoded in DuckDB's SQL: base, levels of the comparison.
+_CLASS = "(dense_rank() OVER (ORDER BY {c}::VARCHAR) - 1)::INTEGER AS cls"
+NATURAL_SQL = {
+    "lineitem": (f"SELECT {_CLASS.format(c='l_returnflag')}, l_quantity::DOUBLE AS l_quantity, l_extendedprice::DOUBLE AS l_extendedprice, l_discount::DOUBLE AS l_discount, l_tax::DOUBLE AS l_tax, epoch_us(l_shipdate)::DOUBLE AS l_shipdate, (dense_rank() OVER (ORDER BY l_linestatus) - 1)::INTEGER AS l_linestatus FROM lineitem", 6),
+    "orders": (f"SELECT {_CLASS.format(c='o_orderstatus')}, o_totalprice::DOUBLE AS o_totalprice, epoch_us(o_orderdate)::DOUBLE AS o_orderdate, (dense_rank() OVER (ORDER BY o_orderpriority) - 1)::INTEGER AS o_orderpriority FROM orders", 6),
+    "conversations": (f"SELECT {_CLASS.format(c='role')}, turn::DOUBLE AS turn, length(text)::DOUBLE AS n, (length(text) - length(replace(text, '?', '')))::DOUBLE AS marks FROM conversations WHERE role IS NOT NULL", 40),
+    "pages": (f"SELECT {_CLASS.format(c='scheme')}, n, tags, links, depth FROM (SELECT string_split(url, ':')[1] AS scheme, length(html)::DOUBLE AS n, len(string_split(html, '<'))::DOUBLE AS tags, len(string_split(html, '<a '))::DOUBLE AS links, len(string_split(url, '/'))::DOUBLE AS depth FROM pages) WHERE scheme IS NOT NULL", 40),
+}
+NATURAL_CLASSES = {"lineitem": 3, "orders": 3, "conversations": 3, "pages": 2}
+NATURAL_CARDS = {"l_linestatus": 2, "o_orderpriority": 5}
+
+
+def natural_oracle(name: str) -> str | None:
+    if name not in NATURAL_SQL:
+        return None
+    _, _, cont, cat = workloads.NATURAL[name]
+    base, levels = NATURAL_SQL[name]
+    schema = TreeSchema((*cont, *cat), frozenset(cat), tuple(map(str, range(NATURAL_CLASSES[name]))), {c: NATURAL_CARDS[c] for c in cat})
+    return oracle.tree_sql(base, schema, levels)
+
 
 def _natural(name: str) -> None:
-    @query(f"natural_{name}")
+    @query(f"natural_{name}", natural_oracle(name))
     def run(spark, sf):
         df, s = workloads.natural(spark, sf, name)
         return growth.grow(df, s, Params(max_depth=6 if name in ("lineitem", "orders", "events") else None)).frame(spark)
