@@ -23,7 +23,8 @@ def _star(links: DataFrame, large: bool) -> DataFrame:
         both = links.select(F.col("hi").alias("u"), F.col("lo").alias("v"))
         least = both.groupBy("u").agg(F.min("v").alias("m"))
         out = both.join(least, "u").unionByName(least.select("u", F.col("u").alias("v"), "m"))
-    return out.where("v <> m").select(F.greatest("v", "m").alias("hi"), F.least("v", "m").alias("lo")).distinct()
+    hung = out.where("v <> m").select(F.greatest("v", "m").alias("hi"), F.least("v", "m").alias("lo"))
+    return hung if large else hung.distinct()  # rows that repeat change no minimum, and the small star follows
 
 
 def components(links: DataFrame) -> DataFrame:
