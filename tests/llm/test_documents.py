@@ -251,3 +251,27 @@ def test_resampling(spark, docs, none):
     assert sorted(r["doc_id"] for r in got if r["selected"]) == sorted(d for _, d in top)
     assert {r["log_weight"] for r in got if r["doc_id"] in (2, 3)} == {0.0}
     assert resampling.resample(none, labels).count() == 0
+
+
+def test_components_joined_on_equal_those_made_anew(spark):
+    import random
+
+    draw = random.Random(5)
+    links = [(draw.randrange(300), draw.randrange(300)) for _ in range(260)]
+    first, second = links[:150], links[150:]
+    frames = [spark.createDataFrame(part, "a long, b long") for part in (first, second)]
+    found = lines._joined(lines._joined(None, frames[0]), frames[1])
+    least = list(range(300))
+
+    def root(n):
+        while least[n] != n:
+            n = least[n]
+        return n
+
+    for a, b in links:
+        a, b = root(a), root(b)
+        least[max(a, b)] = min(a, b)
+    want = {n: root(n) for a, b in links if a != b for n in (a, b)}
+    got = [(r["node"], r["component"]) for r in found.collect()]
+    assert len(got) == len(dict(got))
+    assert {n: c for n, c in got if n in want} == want and all(n == c for n, c in got if n not in want)
