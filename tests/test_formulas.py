@@ -8,6 +8,7 @@ from treegrow.plans import catalogue
 
 TABLE = {
     "window_rule_grid": "lineitem",
+    "overlap_pairs_k": "lineitem",
 }
 
 
