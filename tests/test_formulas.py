@@ -9,6 +9,7 @@ from treegrow.plans import catalogue
 TABLE = {
     "window_rule_grid": "lineitem",
     "overlap_pairs_k": "lineitem",
+    "file_counts_grid": "lineitem",
 }
 
 
