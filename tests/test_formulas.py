@@ -10,6 +10,7 @@ TABLE = {
     "window_rule_grid": "lineitem",
     "overlap_pairs_k": "lineitem",
     "file_counts_grid": "lineitem",
+    "slot_labels": "lineitem",
 }
 
 
