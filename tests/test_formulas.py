@@ -11,6 +11,7 @@ TABLE = {
     "overlap_pairs_k": "lineitem",
     "file_counts_grid": "lineitem",
     "slot_labels": "lineitem",
+    "attribute_schedule_rule": "lineitem",
 }
 
 
