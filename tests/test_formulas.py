@@ -12,6 +12,7 @@ TABLE = {
     "file_counts_grid": "lineitem",
     "slot_labels": "lineitem",
     "attribute_schedule_rule": "lineitem",
+    "op_udtf_subsets": "lineitem",
 }
 
 
