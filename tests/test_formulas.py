@@ -13,6 +13,7 @@ TABLE = {
     "slot_labels": "lineitem",
     "attribute_schedule_rule": "lineitem",
     "op_udtf_subsets": "lineitem",
+    "op_udtf_paths": "orders",
 }
 
 
