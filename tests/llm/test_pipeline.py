@@ -1,6 +1,7 @@
 """Each stage of the corpus pipeline on rows with nulls, copies and repeated ids, and the whole of it."""
 
 import collections
+import random
 
 import pytest
 
@@ -66,3 +67,19 @@ def test_whole_pipeline(spark, sf):
     for r in got:
         fill[r["sequence_id"]] += r["length"]
     assert max(fill.values()) <= 2048
+
+
+def test_line_stage_on_many_copies_with_slips(spark, sf):
+    """Of a line that very many documents have, each with slips of its own, the first stays alone."""
+    draw = random.Random(23)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    base = " ".join("".join(draw.choices(letters, k=draw.randint(4, 8))) for _ in range(70))
+    data = []
+    for k in range(40):
+        copy = list(base)
+        for at in draw.sample([i for i, c in enumerate(base) if c != " "], len(base) // 22):
+            copy[at] = draw.choice(letters)
+        data.append((k, "".join(copy) + "\n" + " ".join("".join(draw.choices(letters, k=7)) for _ in range(9))))
+    df = spark.createDataFrame([(d, t, "en", "s", len(t)) for d, t in data], COLUMNS)
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline.drop_lines(spark, df, sf).collect()}
+    assert got == {d: t if d == 0 else t.split("\n")[1] for d, t in data}
